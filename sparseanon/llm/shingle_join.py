@@ -151,7 +151,7 @@ def _dealer(n_buckets: int, low_only: bool, by_id: bool):
                 owners.append((ids[i].as_py(), 0) if by_id else name)
                 held.append(part)
                 size += len(part)
-                if size > 2_000_000:
+                if size > 600_000:
                     yield flush()
                     held, owners, size = [], [], 0
         if held:
@@ -178,10 +178,19 @@ def _lists(table: pa.Table) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndar
 
 
 def _count_shared(table: pa.Table) -> pa.Table:
+    """Owners with their shingles in the slice, and how many of these others own too.
+
+    An owner of whose shingles in a slice under two fifths are shared gets no
+    row: chance alone gives many documents a few shared shingles. The caller
+    takes two fifths for what it isn't told, so that no partner is lost.
+    """
     unique, _, owner, length = _lists(table)
+    own = np.bincount(owner, minlength=len(unique))
     shared = np.bincount(owner[length > 1], minlength=len(unique))
-    some = shared > 0
-    return pa.table({"sig_a": unique[some, 0], "sig_b": unique[some, 1], "shared": shared[some].astype(np.int64)})
+    told = 5 * shared >= 2 * own
+    return pa.table(
+        {"sig_a": unique[told, 0], "sig_b": unique[told, 1], "shared": shared[told].astype(np.int64), "own": own[told].astype(np.int64)}
+    )
 
 
 def _shared_lists(table: pa.Table) -> pa.Table:
@@ -257,13 +266,15 @@ def candidate_sets(docs: DataFrame, signed: DataFrame) -> DataFrame:
     shared = (
         texts.mapInArrow(_dealer(n_buckets, True, False), DEALT)
         .groupBy("bucket")
-        .applyInArrow(_count_shared, "sig_a long, sig_b long, shared long")
+        .applyInArrow(_count_shared, "sig_a long, sig_b long, shared long, own long")
         .groupBy("sig_a", "sig_b")
-        .agg(F.sum("shared").alias("shared"))
+        .agg(F.sum("shared").alias("shared"), F.sum("own").alias("own"))
     )
+    told, own = F.coalesce("shared", F.lit(0)), F.coalesce("own", F.lit(0))
+    at_most = told + F.floor((F.col("n_low") - own) * 2 / 5)
     left = written(
         nodes.join(shared, ["sig_a", "sig_b"], "left")
-        .where(F.coalesce("shared", F.lit(0)) >= F.col("n_low") - F.floor(F.col("n") / 4))
+        .where(at_most >= F.col("n_low") - F.floor(F.col("n") / 4))
         .select("node", "n"),
         "left",
     )
