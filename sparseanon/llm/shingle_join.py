@@ -211,7 +211,7 @@ def _shared_lists(table: pa.Table) -> pa.Table:
     )
 
 
-@F.pandas_udf("struct<short:array<long>,shared:binary>")
+@F.pandas_udf(T.StructType([T.StructField("short", T.ArrayType(T.LongType())), T.StructField("shared", T.BinaryType())]))
 def _divided(size: pd.Series, hashes: pd.Series, lengths: pd.Series) -> pd.DataFrame:
     """The short lists of a document (none if it can't reach T) and its sorted shared shingles."""
     short, shared = [], []
@@ -226,7 +226,7 @@ def _divided(size: pd.Series, hashes: pd.Series, lengths: pd.Series) -> pd.DataF
     return pd.DataFrame({"short": short, "shared": shared})
 
 
-@F.pandas_udf("boolean")
+@F.pandas_udf(T.BooleanType())
 def _reaches(n_a: pd.Series, shared_a: pd.Series, n_b: pd.Series, shared_b: pd.Series) -> pd.Series:
     """Whether two documents link: the lists of one, probed for the other by binary search."""
     out = np.zeros(len(n_a), dtype=bool)
