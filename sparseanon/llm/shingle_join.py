@@ -44,6 +44,8 @@ from .store import buckets_for, planned_bytes, written
 WORDS = 5
 SPACES = b" \t\n\v\f\r"
 LOW_HALF = 1 << 63
+#: Input for each slice of the hash space; a task holds the lists of one slice.
+SLICE_BYTES = 2 << 20
 
 
 class Shingler:
@@ -257,7 +259,7 @@ def candidate_sets(docs: DataFrame, signed: DataFrame) -> DataFrame:
     """(node, n, short, shared) of the documents that reach T with shared shingles."""
     total = max(planned_bytes(docs), 1)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is not null")
-    n_buckets = buckets_for(total)
+    n_buckets = buckets_for(total, SLICE_BYTES)
     nodes = (
         signed.where("doc_id is not null and n_shingles > 0")
         .groupBy("sig_a", "sig_b")
