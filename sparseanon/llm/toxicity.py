@@ -23,10 +23,12 @@ from . import bytescan
 GRAMS = (3, 4, 5)
 BITS = 19
 #: The regression is fitted on about this many labelled texts at most, taken by hash of doc_id.
-MOST_FITTED = 20_000
+MOST_FITTED = 8_000
 #: Labels up to this number are broadcast to the texts (16 bytes each); more are joined by shuffle.
 MOST_BROADCAST = 2_000_000
 LEAST_Z = 3.0
+#: The regression has at most this many n-grams: those furthest from chance.
+MOST_FEATURES = 4096
 ALPHA = 0.5
 
 
@@ -102,9 +104,9 @@ def _featurizer(number: np.ndarray):
 
 def fit(labels: np.ndarray, features: list[np.ndarray], ratio: np.ndarray, l2: float = 0.02, steps: int = 400) -> tuple[np.ndarray, float]:
     """Weights of features whose value is their ratio where present, and the intercept."""
-    row = np.repeat(np.arange(len(features)), [len(f) for f in features])
-    col = np.concatenate(features) if features else np.zeros(0, int)
-    value = ratio[col]
+    row = np.repeat(np.arange(len(features), dtype=np.int32), [len(f) for f in features])
+    col = np.concatenate(features) if features else np.zeros(0, np.int32)
+    value = ratio[col].astype(np.float32)
     n = max(len(labels), 1)
     rate = (labels.sum() + 0.5) / (n + 1.0)
     weight, bias = np.zeros(len(ratio)), float(np.log(rate / (1 - rate)))
@@ -139,7 +141,9 @@ def learn(labelled: DataFrame) -> tuple[np.ndarray, np.ndarray, float]:
     ratio = np.log(p1 / p0)
     pooled = (c0 + c1 + 2 * ALPHA) / (n0 + n1 + 4 * ALPHA)
     z = (p1 - p0) / np.sqrt(pooled * (1 - pooled) * (1 / n0 + 1 / n1))
-    chosen = np.abs(z) >= LEAST_Z
+    strength = np.abs(z)
+    least = np.sort(strength)[-MOST_FEATURES] if len(strength) > MOST_FEATURES else 0.0
+    chosen = strength >= max(LEAST_Z, least)
     number[code[chosen]] = np.arange(int(chosen.sum()))
     ratio = ratio[chosen]
     part = min(1.0, MOST_FITTED / (n0 + n1))
