@@ -255,10 +255,10 @@ def lsh_candidates_seed(spark, d):
     return nearest.lsh_candidates(keys, keys.where("tid <= 7").select("tid").distinct(), skip_zero=True)
 
 
-@query("SELECT p1, w, CAST(ceil(ln(0.1) / ln(1 - p1 ** w)) AS BIGINT) AS tables FROM (VALUES (0.9), (0.92), (0.95)) a(p1), (VALUES (8), (16), (32)) b(w)")
+@query("SELECT CAST(p1 AS DOUBLE) AS p1, w, CAST(ceil(ln(0.1) / ln(1 - p1 ** w)) AS BIGINT) AS tables FROM (VALUES (0.9), (0.92), (0.95)) a(p1), (VALUES (8), (16), (32)) b(w)")
 def lsh_tables_needed(spark, d):
     grid = spark.createDataFrame([(p, w) for p in (0.9, 0.92, 0.95) for w in (8, 16, 32)], "p1 double, w int")
-    return grid.select(F.col("p1").cast("decimal(3,2)").alias("p1"), "w", B.tables_needed(F.col("p1"), F.col("w"), F.lit(0.1)).cast("long").alias("tables"))
+    return grid.select("p1", "w", B.tables_needed(F.col("p1"), F.col("w"), F.lit(0.1)).cast("long").alias("tables"))
 
 
 # ---- band
