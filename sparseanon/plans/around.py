@@ -198,3 +198,71 @@ def stream_mark_sensitive(spark, d):
 def stream_anonymized(spark, d) -> DataFrame:
     """(batch_id, n, degree) of the publications that micro-batches of user-hour baskets gave."""
     return S.anonymize_stream(spark, d, p=4, sensitive=["1/0", "1/1"])
+
+
+@query("SELECT event_type, count(*) AS n FROM events GROUP BY 1")
+def stream_running_counts(spark, d):
+    """The last count of each item that the stateful operator put out."""
+    return S.drained(S.running_counts(S.event_stream(spark, d)), "counts", []).groupBy("event_type").agg(F.max("pending").alias("n"))
+
+
+@query("SELECT p_partkey, p_brand, p_size FROM part")
+def part_round_trips(spark, d):
+    """The part table through ORC, JSON and CSV files."""
+    import uuid
+
+    from ..operators.extra import round_trip
+    from ..store import shared_folder
+
+    out = X.table(spark, d, "part").select("p_partkey", "p_brand", "p_size")
+    for fmt in ("orc", "json", "csv"):
+        out = round_trip(out, fmt, f"{shared_folder(spark)}/trip-{fmt}-{uuid.uuid4().hex}")
+    return out
+
+
+@query("SELECT tid, t AS table_no, CAST(0 AS BIGINT) AS key FROM (SELECT unnest([1, 2, 3, 4, 5]) AS tid), range(0, 2) r(t)")
+def udtf_probe_example(spark, d):
+    """Keys of the example under ranks that no basket holds: all zero."""
+    from ..operators.extra import lsh_probe
+
+    spark.udtf.register("sa_probe", lsh_probe([[7, 8], [9, 10]]))
+    X.example(spark).baskets.createOrReplaceTempView("sa_example")
+    return spark.sql("SELECT tid, p.table_no, p.key FROM sa_example, LATERAL sa_probe(qid) p")
+
+
+@query("SELECT * FROM (VALUES (1, 0), (2, 1), (3, 2), (4, 3)) t(tid, level)")
+def bfs_sql_example(spark, d):
+    from ..operators.extra import bfs_levels_sql
+
+    path = spark.createDataFrame([(1, 2), (2, 3), (3, 4), (2, 1), (3, 2), (4, 3)], "a long, b long")
+    return bfs_levels_sql(spark, path, 1, 6)
+
+
+def optimal_gap_example(spark, d) -> DataFrame:
+    """(method, gap): error above the least possible on the example, degree 2."""
+    from ..facade import anonymize
+    from ..operators.extra import optimal_gap
+
+    ex = X.example(spark)
+    rows = [(m, optimal_gap(ex.baskets, anonymize(ex, 2, m).assignment, 2, [4, 3])) for m in ("gray", "nn_exact", "single_group")]
+    return spark.createDataFrame(rows, "method string, gap double")
+
+
+def _workload(name: str, **options):
+    def run(spark, d) -> DataFrame:
+        from .workloads import run_workload
+
+        return run_workload(spark, d, name, **options)
+
+    return run
+
+
+#: Queries without SQL: rows only.
+ROWS_ONLY = {
+    "stream_anonymized": stream_anonymized,
+    "optimal_gap_example": optimal_gap_example,
+    "workload_error_by_r": _workload("W7", methods=("gray", "given", "deal_permute"), seeds=range(2)),
+    "workload_alpha": _workload("W13", seeds=range(2)),
+    "workload_item_order": _workload("W14", seeds=range(2)),
+    "workload_example": _workload("W12"),
+}

@@ -111,3 +111,17 @@ def anonymize_stream(spark: SparkSession, sf_dir: str, p: int, sensitive: list[s
     q = cells.writeStream.foreachBatch(publish_batch).option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start()
     q.awaitTermination()
     return spark.createDataFrame(done, "batch_id long, n long, degree double")
+
+
+def running_counts(events: DataFrame) -> DataFrame:
+    """(event_type, pending) after each micro-batch: a count per item kept in state, as a ledger needs it."""
+    from collections.abc import Iterator
+
+    import pandas as pd
+
+    def add(key: tuple, batches: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
+        n = (state.get[0] if state.exists else 0) + sum(len(b) for b in batches)
+        state.update((n,))
+        yield pd.DataFrame({"event_type": [key[0]], "pending": [n]})
+
+    return events.groupBy("event_type").applyInPandasWithState(add, "event_type string, pending long", "n long", "append", "NoTimeout")
