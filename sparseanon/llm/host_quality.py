@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import bytescan
-from .store import written
+from .store import bounded_batches, written
 
 SPACES = b" \t\n\v\f\r"
 SYMBOLS = b"#*$%&|<>"
@@ -105,7 +105,7 @@ def judged(docs: DataFrame, host: str = "source", most: float = 0.5) -> DataFram
     verdict. A null text has no words and fails. Repeated rows each count and are
     all returned; other columns are ignored.
     """
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.col(host).cast("string").alias("host"))
+    rows = bounded_batches(docs).select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.col(host).cast("string").alias("host"))
     failed = (F.col("n_words") < 20) | (100 * F.col("n_repeat_words") > 30 * F.col("n_words"))
     measured = written(rows.mapInArrow(_measure, MEASURED).withColumn("base_failed", failed), "measured")
     verdict = host_verdicts(measured, most).select("host", F.col("rate").alias("host_rate"), "host_failed")

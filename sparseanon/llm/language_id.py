@@ -23,6 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import bytescan
+from .store import bounded_batches
 from .words import Pieces, WordTable, sentence_pieces
 
 LONGEST_PIECE = 6
@@ -242,7 +243,7 @@ def predicted_languages(docs: DataFrame, path: str, modulus: int = 3, held: int
     """
     held_out = F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))) % modulus == held
     names = [c for c in (carry or []) if c not in ("doc_id", "text")]
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", *names, held_out.alias("held_out"))
+    rows = bounded_batches(docs).select(F.col("doc_id").cast("long").alias("doc_id"), "text", *names, held_out.alias("held_out"))
     languages, log_share, prob = learn(docs.where(~held_out), path)
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema.fields if carry or f.name != "text")
     predicted = rows.mapInArrow(_predictor(path, languages, log_share, prob, bool(carry)), f"{fields}, {PREDICTED}")

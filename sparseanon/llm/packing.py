@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .pretokens import Encoder
-from .store import written
+from .store import bounded_batches, written
 
 PART_PIECES = 4096
 POOLED = 8
@@ -112,7 +112,7 @@ def _encoded(ranks_path: str, json_path: str, capacity: int, end_id: int):
 
 def token_pieces(docs: DataFrame, ranks_path: str, json_path: str, capacity: int = 1024, end_id: int = 2) -> DataFrame:
     """The pieces of every document: all of ``capacity`` tokens but the first, which may be shorter."""
-    return docs.select("doc_id", "text").mapInArrow(_encoded(ranks_path, json_path, capacity, end_id), PIECES)
+    return bounded_batches(docs).select("doc_id", "text").mapInArrow(_encoded(ranks_path, json_path, capacity, end_id), PIECES)
 
 
 def _packer(capacity: int):

@@ -39,7 +39,7 @@ from pyspark.sql import types as T
 
 from . import bytescan
 from .components import components
-from .store import buckets_for, planned_bytes, written
+from .store import bounded_batches, buckets_for, planned_bytes, written
 
 WORDS = 5
 SPACES = b" \t\n\v\f\r"
@@ -325,7 +325,7 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     takes no part in links and has a null component_id. Repeated rows are all
     returned. Rows of one doc_id are one node. Other columns are ignored.
     """
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    rows = bounded_batches(docs).select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     signed = written(rows.mapInArrow(_signed, SIGNED), "signed")
     label = components(links_of(candidate_sets(docs, signed)))
     in_class = signed.where("doc_id is not null and n_shingles > 0")

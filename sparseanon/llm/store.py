@@ -45,3 +45,16 @@ def buckets_for(n_bytes: int, each: int = 16 << 20, least: int = 64, most: int =
     while n < most and n * each < n_bytes:
         n *= 2
     return n
+
+
+def bounded_batches(df: DataFrame, n_bytes: int = 8 << 20) -> DataFrame:
+    """``df``, after lowering the session's bound on the bytes of an Arrow batch, if it is higher.
+
+    Python tasks hold a batch at a time: with the bound by rows alone, ten
+    thousand long texts would be one batch.
+    """
+    key, conf = "spark.sql.execution.arrow.maxBytesPerBatch", df.sparkSession.conf
+    now = conf.get(key).lower().removesuffix("b")
+    if not now.isdigit() or int(now) > n_bytes:
+        conf.set(key, str(n_bytes))
+    return df

@@ -19,6 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import bytescan
+from .store import bounded_batches
 from .words import Pieces, WordTable, sentence_pieces
 
 SPACES = b" \t\n\v\f\r"
@@ -116,4 +117,4 @@ def token_counts(docs: DataFrame, path: str) -> DataFrame:
     Null, empty and blank texts have no tokens. Repeated rows and null doc_ids
     are returned as they are; other columns are ignored.
     """
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_counter(path), COUNTED)
+    return bounded_batches(docs).select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_counter(path), COUNTED)

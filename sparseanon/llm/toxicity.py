@@ -19,6 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import bytescan
+from .store import bounded_batches
 
 GRAMS = (3, 4, 5)
 BITS = 19
@@ -187,7 +188,7 @@ def toxicity_scores(docs: DataFrame, labels: DataFrame, modulus: int = 4, held:
     Repeated rows are all returned; other columns are ignored.
     """
     crc = F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit("")))
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", (crc % modulus == held).alias("held_out"))
+    rows = bounded_batches(docs).select(F.col("doc_id").cast("long").alias("doc_id"), "text", (crc % modulus == held).alias("held_out"))
     known = (
         labels.where("doc_id is not null and toxic in (0, 1)")
         .groupBy(F.col("doc_id").cast("long").alias("doc_id"))
