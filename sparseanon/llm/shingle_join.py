@@ -19,9 +19,11 @@ of the candidate's sorted shingles. Dealt over a cluster this becomes:
    over are counted, and those go that have under T shared shingles.
 3. *Short lists* of the rest are merged. The members of a list are not paired
    with each other: each is tried against one member of the list for its size
-   class and one for the class below. Classes that grow from these links are
-   closed by components; only lists that still hold two classes go on, and only
-   members of different classes are then tried, until no list brings a new link.
+   class and one for the class below, and against the first document that has
+   the same least shingle under a few random orders. Classes that grow from these links are
+   closed by components; only lists that still hold two classes go on, and of
+   their members only those of different classes that can still reach T from
+   the list's place in their orders are tried.
 
 Shingles are 64-bit hashes of their words' bytes.
 """
@@ -44,6 +46,8 @@ from .store import bounded_batches, buckets_for, planned_bytes, written
 WORDS = 5
 SPACES = b" \t\n\v\f\r"
 LOW_HALF = 1 << 63
+#: Orders under which documents with the same least shingle are tried with each other's first.
+DRAWS = 6
 #: Input for each slice of the hash space; a task holds the lists of one slice.
 SLICE_BYTES = 2 << 20
 
@@ -213,10 +217,13 @@ def _shared_lists(table: pa.Table) -> pa.Table:
     )
 
 
-@F.pandas_udf(T.StructType([T.StructField("short", T.ArrayType(T.LongType())), T.StructField("shared", T.BinaryType())]))
+@F.pandas_udf(
+    T.StructType([T.StructField("short", T.ArrayType(T.LongType())), T.StructField("shared", T.BinaryType()), T.StructField("least", T.ArrayType(T.LongType()))])
+)
 def _divided(size: pd.Series, hashes: pd.Series, lengths: pd.Series) -> pd.DataFrame:
-    """The short lists of a document (none if it can't reach T) and its sorted shared shingles."""
-    short, shared = [], []
+    """The short lists of a document (none if it can't reach T), its sorted shared shingles, and the least of
+    these under ``DRAWS`` orders."""
+    short, shared, least = [], [], []
     for n, parts, counts in zip(size, hashes, lengths, strict=True):
         h = np.frombuffer(b"".join(parts), np.uint64)
         c = np.frombuffer(b"".join(counts), np.int32)
@@ -225,7 +232,8 @@ def _divided(size: pd.Series, hashes: pd.Series, lengths: pd.Series) -> pd.DataF
         merged = n // 4 + 1 - alone
         short.append(rare_first[: max(0, merged)].view(np.int64))
         shared.append(np.sort(h).tobytes() if merged > 0 else b"")
-    return pd.DataFrame({"short": short, "shared": shared})
+        least.append([int(bytescan.mix64(h + np.uint64(r)).min() >> np.uint64(1)) for r in range(1, DRAWS + 1)] if merged > 0 else [])
+    return pd.DataFrame({"short": short, "shared": shared, "least": least})
 
 
 @F.pandas_udf(T.BooleanType())
@@ -251,12 +259,17 @@ def _verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return pairs.select("a", "b").join(a, "a").join(b, "b").where(_reaches("n_a", "s_a", "n_b", "s_b")).select("a", "b")
 
 
-def _fits() -> F.Column:
-    return (F.col("n_a") * 4 >= F.col("n_b") * 3) & (F.col("n_b") * 4 >= F.col("n_a") * 3)
+def _can_reach() -> F.Column:
+    """Whether two documents whose first common list is at places i_a and i_b of their orders can still link.
+
+    All common lists are then at or after these places, and a link needs three sevenths of both sizes' sum.
+    """
+    left = F.least(F.col("n_a") - F.col("i_a"), F.col("n_b") - F.col("i_b"))
+    return 7 * left >= 3 * (F.col("n_a") + F.col("n_b"))
 
 
 def candidate_sets(docs: DataFrame, signed: DataFrame) -> DataFrame:
-    """(node, n, short, shared) of the documents that reach T with shared shingles."""
+    """(node, n, short, shared, least) of the documents that reach T with shared shingles."""
     total = max(planned_bytes(docs), 1)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is not null")
     n_buckets = buckets_for(total, SLICE_BYTES)
@@ -291,7 +304,7 @@ def candidate_sets(docs: DataFrame, signed: DataFrame) -> DataFrame:
     divided = (
         lists.join(left, "node")
         .withColumn("d", _divided("n", "hashes", "lengths"))
-        .select("node", "n", F.col("d.short").alias("short"), F.col("d.shared").alias("shared"))
+        .select("node", "n", F.col("d.short").alias("short"), F.col("d.shared").alias("shared"), F.col("d.least").alias("least"))
     )
     return written(divided.where(F.size("short") > 0), "sets")
 
@@ -299,19 +312,24 @@ def candidate_sets(docs: DataFrame, signed: DataFrame) -> DataFrame:
 def links_of(sets: DataFrame) -> DataFrame:
     """Links between nodes that close every class: (a, b)."""
     size_class = F.floor(F.log("n") / F.log(F.lit(4 / 3))).cast("int")
-    members = written(sets.select("node", "n", size_class.alias("s"), F.explode("short").alias("g")), "members")
-    leaders = members.groupBy("g", "s").agg(F.min("node").alias("b"), F.count(F.lit(1)).alias("c"))
-    tried = members.join(leaders.select("g", "s", "b"), ["g", "s"]).select("node", "b").union(
+    place = F.floor(F.col("n") / 4) + 1 - F.size("short")  # shingles without a second owner come first
+    listed = sets.select("node", "n", size_class.alias("s"), place.alias("place"), F.posexplode("short").alias("k", "g"))
+    members = written(listed.select("node", "n", "s", "g", (F.col("place") + F.col("k")).alias("i")), "members")
+    leaders = members.groupBy("g", "s").agg(F.min("node").alias("b"))
+    tried = members.join(leaders, ["g", "s"]).select("node", "b").union(
         members.join(leaders.select("g", (F.col("s") + 1).alias("s"), "b"), ["g", "s"]).select("node", "b")
     )
+    drawn = sets.select("node", F.posexplode("least").alias("r", "h"))
+    first = drawn.groupBy("r", "h").agg(F.min("node").alias("b"))
+    tried = tried.union(drawn.join(first, ["r", "h"]).select("node", "b"))
     pairs = written(tried.where("node <> b").select(F.col("node").alias("a"), "b").distinct(), "tried")
     found = written(_verified(pairs, sets), "found")
     placed = members.join(components(found), "node", "left").withColumn("k", F.coalesce("component", "node"))
     mixed = placed.groupBy("g").agg(F.min("k").alias("lo"), F.max("k").alias("hi")).where("lo < hi").select("g")
-    still = written(placed.join(mixed, "g").select("g", "node", "n", "k"), "still")
-    x = still.select("g", F.col("node").alias("a"), F.col("n").alias("n_a"), F.col("k").alias("k_a"))
-    y = still.select("g", F.col("node").alias("b"), F.col("n").alias("n_b"), F.col("k").alias("k_b"))
-    across = x.join(y, "g").where("a < b and k_a <> k_b").where(_fits()).select("a", "b").distinct()
+    still = written(placed.join(mixed, "g").select("g", "node", "n", "k", "i"), "still")
+    x = still.select("g", F.col("node").alias("a"), F.col("n").alias("n_a"), F.col("k").alias("k_a"), F.col("i").alias("i_a"))
+    y = still.select("g", F.col("node").alias("b"), F.col("n").alias("n_b"), F.col("k").alias("k_b"), F.col("i").alias("i_b"))
+    across = x.join(y, "g").where(F.expr("a < b and k_a <> k_b") & _can_reach()).select("a", "b").distinct()
     known = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
     rest = written(across.join(known, ["a", "b"], "left_anti"), "rest")
     return found.union(_verified(rest, sets))
