@@ -14,9 +14,9 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from ..store import written
+from .order import with_position
 
 ASSIGNMENT = "tid long, group_id long, kind string"
 
@@ -118,9 +118,8 @@ def _block_runner(p: int, alpha: int, on_reject: str, scan: str):
     def run(rows: pd.DataFrame) -> pd.DataFrame:
         rows = rows.sort_values("pos")
         group, seeded = window_groups(rows["tid"].tolist(), list(rows["qid"]), [tuple(x) for x in rows["sens"]], p, alpha, on_reject, scan)
-        rest = rows["tid"][~seeded]
         residual = -1 - int(rows["block"].iloc[0])
-        return pd.DataFrame({"tid": rows["tid"], "group_id": np.where(seeded, group, residual), "kind": np.where(seeded, "seeded", "residual")}) if len(rest) or len(rows) else rows
+        return pd.DataFrame({"tid": rows["tid"], "group_id": np.where(seeded, group, residual), "kind": np.where(seeded, "seeded", "residual")})
 
     return run
 
@@ -174,8 +173,7 @@ def group_window(
     ids -1 minus the block, or all -1 with ``pool_residual``.
     """
     if mode == "single":
-        if block_plan(ordered, p, 1 << 40) is None:
-            raise AssertionError
+        block_plan(ordered, p, 1 << 40)  # refuses what can't be grouped
         rows = ordered.withColumn("block", F.lit(0).cast("long"))
     else:
         plan = ordered.sparkSession.createDataFrame(block_plan(ordered, p, block_rows) or [(0, 0)], "own long, block long")
@@ -212,8 +210,6 @@ def deal_permute(baskets: DataFrame, p: int, seed: int = 0) -> DataFrame:
     support = baskets.select(F.explode("sens").alias("s")).groupBy("s").agg(F.count(F.lit(1)).alias("f"))
     first = F.element_at("sens", 1)
     keyed = baskets.withColumn("s", F.when(F.size("sens") > 0, first)).join(F.broadcast(support), "s", "left")
-    from .order import with_position
-
     hashed = keyed.select(
         "tid", "sens", (-F.coalesce("f", F.lit(0))).alias("k1"), F.coalesce("s", F.lit(1 << 30)).alias("k2"), F.md5(F.concat(F.lit(f"{seed}:"), F.col("tid").cast("string"))).alias("k3")
     )

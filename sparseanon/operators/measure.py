@@ -159,14 +159,14 @@ def k_of(assignment: DataFrame) -> DataFrame:
     return assignment.groupBy("group_id").agg(F.count(F.lit(1)).alias("k")).agg(F.min("k").alias("k"))
 
 
-def cluster_accuracy(baskets: DataFrame, assignment: DataFrame | None, n_items: int, sensitive: list[int], k: int = 20, seed: int = 1, with_centres: bool = False) -> DataFrame:
+def cluster_accuracy(baskets: DataFrame, assignment: DataFrame | None, n_items: int, sensitive: list[int], k: int = 20, seed: int = 1) -> DataFrame:
     """(cosine): mean similarity of the original baskets to the centre of the cluster that their published row is in.
 
     A published row has its ordinary items' bits and, for each sensitive item, its group's share of it.
     Without an assignment the original rows are clustered.
     """
     from pyspark.ml.clustering import KMeans
-    from pyspark.ml.functions import array_to_vector, vector_to_array
+    from pyspark.ml.functions import vector_to_array
     from pyspark.ml.linalg import SparseVector, VectorUDT
 
     places = {s: n_items + i for i, s in enumerate(sensitive)}
@@ -176,7 +176,6 @@ def cluster_accuracy(baskets: DataFrame, assignment: DataFrame | None, n_items:
     def vector(qid: list, ids: list, shares: list) -> SparseVector:
         return SparseVector(width, {**{r - 1: 1.0 for r in qid}, **{places[s]: float(x) for s, x in zip(ids, shares, strict=True) if s in places}})
 
-    del array_to_vector
     ones = F.transform("sens", lambda _: F.lit(1.0))
     raw = baskets.where(F.size("qid") + F.size("sens") > 0).select("tid", "qid", vector("qid", "sens", ones).alias("raw"))
     if assignment is None:

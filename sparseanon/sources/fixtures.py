@@ -7,13 +7,13 @@ from pyspark.sql import functions as F
 
 from ..model import BasketSet, cells_of, from_cells
 
-#: The five-basket example: name, ordinary items in the given order, sensitive items.
+#: Fixed values of the five-basket example: tid, ordinary items as bits in the given order, sensitive item.
 EXAMPLE = (
-    (1, "Bob", "1010", "sens_b"),
-    (2, "David", "1010", ""),
-    (3, "Claire", "0101", "sens_a"),
-    (4, "Andrea", "0110", ""),
-    (5, "Ellen", "1011", ""),
+    (1, "1010", "sens_b"),
+    (2, "1010", ""),
+    (3, "0101", "sens_a"),
+    (4, "0110", ""),
+    (5, "1011", ""),
 )
 EXAMPLE_ITEMS = ("wine", "strawberries", "meat", "cream")
 
@@ -24,7 +24,7 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 def example(spark: SparkSession, sf_dir: str = "") -> BasketSet:
     """The example with its items in the given order, not by support. Sensitive ids: 101 and 102."""
-    rows = [(t, [i + 1 for i, b in enumerate(bits) if b == "1"], {"sens_b": [102], "sens_a": [101], "": []}[s]) for t, _, bits, s in EXAMPLE]
+    rows = [(t, [i + 1 for i, b in enumerate(bits) if b == "1"], {"sens_b": [102], "sens_a": [101], "": []}[s]) for t, bits, s in EXAMPLE]
     items = [(x, 0, False, i + 1, i + 1) for i, x in enumerate(EXAMPLE_ITEMS)] + [("sens_a", 1, True, 101, None), ("sens_b", 1, True, 102, None)]
     return BasketSet(
         spark.createDataFrame(items, "item string, support long, is_sensitive boolean, item_id int, rank int"),
