@@ -146,6 +146,15 @@ def hamming_pairs_f9(spark, d):
     return a.join(b, F.col("a") < F.col("b")).select("a", "b", B.hamming("qa", "qb").cast("long").alias("dist"))
 
 
+@query(f"""WITH {ranked('F9')}, n AS (SELECT tid, count(*) AS n FROM held GROUP BY tid), c AS (SELECT x.tid AS a, y.tid AS b, count(*) AS c FROM held x JOIN held y ON x.rank = y.rank AND x.tid < y.tid GROUP BY 1, 2)
+SELECT a.tid AS a, b.tid AS b, a.n + b.n - 2 * coalesce(c.c, 0) AS dist FROM n a JOIN n b ON a.tid < b.tid LEFT JOIN c ON c.a = a.tid AND c.b = b.tid""")
+def hamming_pairs_all(spark, d):
+    """Every pair of conversations."""
+    bs = _set(spark, d, "F9").baskets.select("tid", "qid")
+    a, b = bs.toDF("a", "qa"), bs.toDF("b", "qb")
+    return a.join(b, F.col("a") < F.col("b")).select("a", "b", B.hamming("qa", "qb").cast("long").alias("dist"))
+
+
 def _gray_sql(name: str, rank: str = "rank") -> str:
     """Positions by the dense decoded word: bit j is the parity of the held ranks up to j."""
     return f"""WITH {ranked(name)}, width AS (SELECT count(*) AS q FROM items WHERE NOT is_sensitive),
@@ -255,6 +264,16 @@ def lsh_candidates_seed(spark, d):
     return nearest.lsh_candidates(keys, keys.where("tid <= 7").select("tid").distinct(), skip_zero=True)
 
 
+def _all_candidates(keys: DataFrame) -> DataFrame:
+    return nearest.lsh_candidates(keys, keys.select("tid").distinct(), skip_zero=True)
+
+
+@query()
+def lsh_candidates_all(spark, d):
+    """Every basket as a seed. Without SQL: its rows grow with the square of a bucket."""
+    return _all_candidates(written(_f3_keys(spark, d), "keys"))
+
+
 @query("SELECT CAST(p1 AS DOUBLE) AS p1, w, CAST(ceil(ln(0.1) / ln(1 - p1 ** w)) AS BIGINT) AS tables FROM (VALUES (0.9), (0.92), (0.95)) a(p1), (VALUES (8), (16), (32)) b(w)")
 def lsh_tables_needed(spark, d):
     grid = spark.createDataFrame([(p, w) for p in (0.9, 0.92, 0.95) for w in (8, 16, 32)], "p1 double, w int")
@@ -293,14 +312,52 @@ def overlap_components(spark, d):
 @query(f"""WITH RECURSIVE {EDGES}, r AS (SELECT min(tid) AS tid, 0 AS level FROM nodes UNION SELECT e.b, r.level + 1 FROM r JOIN edges e ON e.a = r.tid WHERE r.level < 30)
 SELECT tid, min(level) AS level FROM r GROUP BY tid""")
 def bfs_levels(spark, d):
-    cells = _rare(spark, d)
-    root = cells.agg(F.min("tid").alias("tid")).withColumn("comp", F.col("tid"))
-    return band.levels(root, band.by_items(cells)).select("tid", "level")
+    return _levels_from_least(_rare(spark, d))
 
 
 @query(f"WITH {EDGES} SELECT count(*) AS n, count(*) AS n_tids, count(*) AS n_pos, 0 AS lowest, count(*) - 1 AS highest, true AS narrower FROM nodes")
 def band_is_permutation(spark, d):
+    return _band_report(_rare(spark, d))
+
+
+@query(f"WITH {EDGES}, p AS (SELECT tid, row_number() OVER (ORDER BY tid) - 1 AS pos FROM nodes) SELECT max(abs(x.pos - y.pos)) AS bandwidth FROM edges e JOIN p x ON x.tid = e.a JOIN p y ON y.tid = e.b")
+def graph_bandwidth_given(spark, d):
     cells = _rare(spark, d)
+    return measure.graph_bandwidth(band.overlap_edges(cells), order.with_position(cells.select("tid").distinct(), ["tid"]))
+
+
+# the same over every cell of the conversations, frequent words too
+
+EDGES_ALL = f"cells AS ({CELLS['F9']}), edges AS (SELECT DISTINCT a.tid AS a, b.tid AS b FROM cells a JOIN cells b ON a.item = b.item AND a.tid <> b.tid), nodes AS (SELECT DISTINCT tid FROM cells)"
+
+
+def _every(spark, d):
+    return written(X.conversation_words(spark, d), "every")
+
+
+@query(f"WITH {EDGES_ALL} SELECT n.tid, count(e.b) AS degree FROM nodes n LEFT JOIN edges e ON e.a = n.tid GROUP BY n.tid")
+def row_overlap_degree_all(spark, d):
+    return band.overlap_degree(_every(spark, d))
+
+
+@query(f"WITH RECURSIVE {EDGES_ALL}, r AS (SELECT tid, tid AS to_ FROM nodes UNION SELECT r.tid, e.b FROM r JOIN edges e ON e.a = r.to_) SELECT tid, min(to_) AS comp FROM r GROUP BY tid")
+def overlap_components_all(spark, d):
+    cells = _every(spark, d)
+    return band.components(cells.select("tid").distinct(), band.by_items(cells))
+
+
+def _levels_from_least(cells: DataFrame) -> DataFrame:
+    root = cells.agg(F.min("tid").alias("tid")).withColumn("comp", F.col("tid"))
+    return band.levels(root, band.by_items(cells)).select("tid", "level")
+
+
+@query(f"""WITH RECURSIVE {EDGES_ALL}, r AS (SELECT min(tid) AS tid, 0 AS level FROM nodes UNION SELECT e.b, r.level + 1 FROM r JOIN edges e ON e.a = r.tid WHERE r.level < (SELECT count(*) FROM nodes))
+SELECT tid, min(level) AS level FROM r GROUP BY tid""")
+def bfs_levels_all(spark, d):
+    return _levels_from_least(_every(spark, d))
+
+
+def _band_report(cells: DataFrame) -> DataFrame:
     nodes = cells.select("tid").distinct()
     got = written(band.rcm(nodes, band.by_items(cells), band.overlap_degree(cells)), "rcm")
     edges = written(band.overlap_edges(cells), "edges")
@@ -311,9 +368,14 @@ def band_is_permutation(spark, d):
     )
 
 
-@query(f"WITH {EDGES}, p AS (SELECT tid, row_number() OVER (ORDER BY tid) - 1 AS pos FROM nodes) SELECT max(abs(x.pos - y.pos)) AS bandwidth FROM edges e JOIN p x ON x.tid = e.a JOIN p y ON y.tid = e.b")
-def graph_bandwidth_given(spark, d):
-    cells = _rare(spark, d)
+@query(f"WITH {EDGES_ALL} SELECT count(*) AS n, count(*) AS n_tids, count(*) AS n_pos, 0 AS lowest, count(*) - 1 AS highest, true AS narrower FROM nodes")
+def band_is_permutation_all(spark, d):
+    return _band_report(_every(spark, d))
+
+
+@query(f"WITH {EDGES_ALL}, p AS (SELECT tid, row_number() OVER (ORDER BY tid) - 1 AS pos FROM nodes) SELECT max(abs(x.pos - y.pos)) AS bandwidth FROM edges e JOIN p x ON x.tid = e.a JOIN p y ON y.tid = e.b")
+def graph_bandwidth_all(spark, d):
+    cells = _every(spark, d)
     return measure.graph_bandwidth(band.overlap_edges(cells), order.with_position(cells.select("tid").distinct(), ["tid"]))
 
 
@@ -338,6 +400,20 @@ def band_columns_given(spark, d):
     return band.band_columns(X.order_brand_type(spark, d), order.order_given(_set(spark, d, "F3").baskets))
 
 
+TRADE_ALL = """SELECT DISTINCT c_nationkey AS i, s_nationkey AS j FROM lineitem JOIN orders ON o_orderkey = l_orderkey JOIN customer ON c_custkey = o_custkey
+JOIN supplier ON s_suppkey = l_suppkey"""
+
+
+@query(f"SELECT greatest(max(j - i), 0) AS upper, greatest(max(i - j), 0) AS lower, greatest(max(j - i), 0) + greatest(max(i - j), 0) + 1 AS bandwidth, greatest(max(j - i), 0) = 0 OR greatest(max(i - j), 0) = 0 AS triangular FROM ({TRADE_ALL})")
+def bandwidth_trade_all(spark, d):
+    return measure.bandwidth(X.nation_trade(spark, d))
+
+
+@query(f"SELECT count(DISTINCT x) AS n FROM (SELECT i AS x FROM ({TRADE_ALL}) UNION SELECT j FROM ({TRADE_ALL}))")
+def band_square_trade_all(spark, d):
+    return band.order_band_square(written(X.nation_trade(spark, d), "trade")).agg(F.count_distinct("pos").alias("n"))
+
+
 # ---- grouping: what must hold for every method
 
 INVARIANTS = f"""WITH {ranked('F8')} SELECT (SELECT count(*) FROM tids) AS n, (SELECT count(*) FROM tids) AS n_tids, (SELECT count(*) FROM tids) AS n_sizes,
