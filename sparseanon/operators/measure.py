@@ -42,7 +42,12 @@ def pdfs(baskets: DataFrame, assignment: DataFrame, queries: list[tuple[int, int
     One pass over the baskets serves all queries; only cells that occur are made.
     """
     joined = baskets.join(assignment.select("tid", "group_id"), "tid")
-    cells = F.array(*[F.struct(F.lit(q).alias("query_id"), F.lit(s).cast("int").alias("want"), cell_of(F.col("qid"), items).alias("cell")) for q, s, items in queries])
+    # the queries are a constant, not unrolled: a hundred of them unrolled don't compile
+    asked = F.array(
+        *[F.struct(F.lit(q).alias("query_id"), F.lit(s).cast("int").alias("want"), F.array(*[F.struct(F.lit(i).alias("item"), F.lit(1 << k).alias("bit")) for k, i in enumerate(items)]).alias("bits")) for q, s, items in queries]
+    )
+    held = lambda total, b: total + F.when(F.array_contains("qid", b["item"]), b["bit"]).otherwise(0)
+    cells = F.transform(asked, lambda q: F.struct(q["query_id"].alias("query_id"), q["want"].alias("want"), F.aggregate(q["bits"], F.lit(0), held).alias("cell")))
     rows = joined.select("group_id", "sens", F.explode(cells).alias("c")).select("group_id", "sens", "c.query_id", "c.want", "c.cell")
     wanted = F.col("want").isNull() | (F.col("want") == F.col("item_id"))
     act = rows.select("query_id", "want", "cell", F.explode("sens").alias("item_id")).where(wanted).groupBy("query_id", "item_id", "cell").agg(F.count(F.lit(1)).alias("a"))

@@ -8,6 +8,8 @@ difference of their shares on the two sides, then the most even sizes; with
 
 from __future__ import annotations
 
+from itertools import count
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -37,12 +39,15 @@ def best_splits(scores: DataFrame, score: str = "balanced") -> DataFrame:
     return scores.withColumn("k", F.row_number().over(order)).where("k = 1").drop("k")
 
 
-def split_groups(baskets: DataFrame, p: int, score: str = "balanced", max_levels: int = 60) -> DataFrame:
-    """Assignment by recursive splits; a node that can't be split is a group. Nodes that are done leave the loop."""
+def split_groups(baskets: DataFrame, p: int, score: str = "balanced", max_levels: int | None = None) -> DataFrame:
+    """Assignment by recursive splits; a node that can't be split is a group. Nodes that are done leave the loop.
+
+    With ``max_levels``, nodes that are left after so many levels are groups as they are.
+    """
     rows = written(baskets.select("tid", "qid", "sens"), "split")
     live = written(rows.select("tid", F.lit(1).cast("long").alias("node")), "nodes")
     done: DataFrame | None = None
-    for _ in range(max_levels):
+    for _ in count() if max_levels is None else range(max_levels):
         best = written(best_splits(split_scores(live, rows, p), score).select("node", "item"), "best")
         rest = live.join(best.select("node"), "node", "left_anti").select("tid", "node")
         done = rest if done is None else done.union(rest)

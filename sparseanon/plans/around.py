@@ -261,8 +261,8 @@ def _workload(name: str, **options):
 ROWS_ONLY = {
     "stream_anonymized": stream_anonymized,
     "optimal_gap_example": optimal_gap_example,
-    "workload_error_by_r": _workload("W7", methods=("gray", "given", "deal_permute"), seeds=range(2)),
-    "workload_alpha": _workload("W13", seeds=range(2)),
-    "workload_item_order": _workload("W14", seeds=range(2)),
+    "workload_error_by_r": _workload("W7", seeds=range(10), draw="uniform"),
+    "workload_alpha": _workload("W13", seeds=range(10), draw="uniform"),
+    "workload_item_order": _workload("W14", seeds=range(10), draw="uniform"),
     "workload_example": _workload("W12"),
 }

@@ -443,7 +443,7 @@ def _invariant_query(method: str, **options) -> None:
     query(INVARIANTS)(run)
 
 
-for _method, _options in (("gray", {"block_rows": 4000}), ("random", {"block_rows": 4000}), ("deal_permute", {}), ("split_permute", {"score": "cardinality", "max_levels": 6}), ("single_group", {})):
+for _method, _options in (("gray", {"block_rows": 4000}), ("random", {"block_rows": 4000}), ("deal_permute", {}), ("split_permute", {}), ("single_group", {}), ("nn_exact", {}), ("nn_lsh", {}), ("band", {"block_rows": 4000})):
     _invariant_query(_method, **_options)
 
 
