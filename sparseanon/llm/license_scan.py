@@ -2,8 +2,9 @@
 
 A text is lower-cased (A to Z) and reduced to its words, one blank apart. Rules
 are regexes over that form, each with a keyword it can't match without; a text
-is put to a rule only if it holds the rule's keyword, and to keywords only if
-it holds one of a few stems. A detection is a span of words. One that lies
+is put to a rule only if it holds the rule's keyword. Rules
+with a plus sign see a form that keeps it behind a version, with the words at
+the same places. A detection is a span of words. One that lies
 within another's span is suppressed if the other has the higher priority, or
 the same priority and a longer span, or the same of both and an earlier rule.
 Detections of the base phrases are never suppressed.
@@ -11,8 +12,6 @@ Detections of the base phrases are never suppressed.
 
 from __future__ import annotations
 
-from functools import reduce
-
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -23,11 +22,8 @@ BASE_PHRASES = {"under the mit license": "mit", "apache license version 2": "apa
 
 GAPS = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
-
-STEMS = (
-    "licen", "gpl", "copyright", "cc by", "cc0", "creative commons", "public domain", "rights reserved", "permission is hereby",
-    "redistribution and use", "wtfpl", "mpl", "apache", "all warranties", "bsd", "proprietary", "confidential",
-)
+#: A plus sign that ends a word with a digit, and a letter to stand for it while gaps are cut; texts that hold it get another.
+PLUS, PLUS_MARK, OTHER_MARK = r"(?<=[0-9])[ \t]*\+(?=[\x00-\x2F\x3A-\x60\x7B-\x7F]|\z)", "\uE000", "\uE001"
 
 
 def _version(v: str) -> str:
@@ -70,7 +66,8 @@ def signature_rules() -> list[tuple[str, int, str, str]]:
     ):
         for v in versions:
             add(f"{label}-{v}-or-later", 95, "gnu", rf"{name} (?:as published by the free software foundation )?(?:either )?{_version(v)} (?:of the license )?or (?:at your option )?(?:any )?later(?: version)?")
-            add(f"{label}-{v}-or-later", 95, short, rf"{short} ?{_version(v)} or later", rf"{short} ?{_version(v)} ?\+")
+            add(f"{label}-{v}-or-later", 95, short, rf"{short} ?{_version(v)} or later", rf"{short} ?{_version(v)}\+")
+            add(f"{label}-{v}-or-later", 95, "gnu", rf"{name} {_version(v)}\+")
             add(f"{label}-{v}", 85, "gnu", f"{name} {_version(v)}")
             add(f"{label}-{v}", 85, short, f"{short} ?{_version(v)}(?: only)?")
         add(label, 60, "gnu", name)
@@ -136,6 +133,13 @@ def normal_form(text: Column) -> Column:
     return F.trim(F.regexp_replace(F.translate(F.coalesce(text, F.lit("")), UPPER, LOWER), GAPS, " "))
 
 
+def plus_form(text: Column) -> Column:
+    """The normal form with plus signs kept at the end of words with a digit, as in gpl 2+."""
+    lowered = F.translate(F.coalesce(text, F.lit("")), UPPER + PLUS_MARK, LOWER + OTHER_MARK)
+    marked = F.regexp_replace(lowered, PLUS, PLUS_MARK)
+    return F.translate(F.trim(F.regexp_replace(marked, GAPS, " ")), PLUS_MARK, "+")
+
+
 def _blanks(x: Column) -> Column:
     return F.length(x) - F.length(F.replace(x, F.lit(" "), F.lit("")))
 
@@ -168,19 +172,18 @@ def _rule_table(rules: list[tuple[str, int, str, str]]) -> Column:
     return F.array(*[F.struct(F.lit(k).alias("keyword"), F.array(*v).alias("rules")) for k, v in by_keyword.items()])
 
 
-def detections(norm: Column, rules: list[tuple[str, int, str, str]]) -> Column:
-    """array<struct<label, priority, rule, w0, w1>> of a normal form, before suppression."""
-    padded = F.concat(F.lit(" "), norm, F.lit(" "))
+def detections(norm: Column, rules: list[tuple[str, int, str, str]], plus: Column) -> Column:
+    """array<struct<label, priority, rule, w0, w1>> of a normal form and the form with plus signs, before suppression."""
+    pad = lambda x: F.concat(F.lit(" "), x, F.lit(" "))
     open_rules = F.flatten(F.transform(F.filter(_rule_table(rules), lambda g: F.contains(norm, g["keyword"])), lambda g: g["rules"]))
 
     def of_rule(r: Column) -> Column:
         return F.transform(
-            _spans(padded, r["pattern"]),
+            _spans(pad(F.when(F.endswith(r["pattern"], F.lit("\\+")), plus).otherwise(norm)), r["pattern"]),
             lambda s: F.struct(r["label"].alias("label"), r["priority"].alias("priority"), r["rule"].alias("rule"), s["w0"].alias("w0"), s["w1"].alias("w1")),
         )
 
-    gate = reduce(lambda a, b: a | b, [F.contains(norm, F.lit(s)) for s in STEMS])
-    return F.when(gate, F.flatten(F.transform(open_rules, of_rule))).otherwise(F.array().cast("array<struct<label:string,priority:int,rule:int,w0:int,w1:int>>"))
+    return F.flatten(F.transform(open_rules, of_rule))
 
 
 def surviving(found: Column) -> Column:
@@ -200,7 +203,7 @@ def scan(docs: DataFrame) -> DataFrame:
     A null text is an empty one: no words, nothing found. Repeated rows and null
     doc_ids are returned as they are; other columns are ignored.
     """
-    norm = docs.select("doc_id", normal_form(F.col("text")).alias("norm"))
+    norm = docs.select("doc_id", normal_form(F.col("text")).alias("norm"), F.when(F.contains("text", F.lit("+")), plus_form(F.col("text"))).alias("plus"))
     blank = F.array().cast("array<struct<label:string,w0:int,w1:int>>")
     padded = F.concat(F.lit(" "), F.col("norm"), F.lit(" "))
 
@@ -209,5 +212,5 @@ def scan(docs: DataFrame) -> DataFrame:
 
     base = [F.when(F.contains(F.col("norm"), F.lit(p)), places(p, label)).otherwise(blank) for p, label in BASE_PHRASES.items()]
     n_words = F.when(F.col("norm") == "", 0).otherwise(_blanks(F.col("norm")) + 1).cast("long")
-    raw = norm.select("doc_id", n_words.alias("n_words"), F.concat(*base).alias("base"), detections(F.col("norm"), signature_rules()).alias("raw"))
+    raw = norm.select("doc_id", n_words.alias("n_words"), F.concat(*base).alias("base"), detections(F.col("norm"), signature_rules(), F.coalesce("plus", "norm")).alias("raw"))
     return raw.select("doc_id", "n_words", "base", surviving(F.col("raw")).alias("found"))
