@@ -11,6 +11,7 @@ pre-tokens end are kept for the task's later texts.
 
 from __future__ import annotations
 
+import sys
 from collections.abc import Iterator
 
 import numpy as np
@@ -23,7 +24,8 @@ from .store import bounded_batches
 from .words import Pieces, WordTable, sentence_pieces
 
 SPACES = b" \t\n\v\f\r"
-LONGEST_PIECE = 16
+#: No piece is left out for its length.
+LONGEST_PIECE = sys.maxsize
 BATCH = 1 << 15
 EPS = 1e-9
 
@@ -91,7 +93,7 @@ COUNTED = "doc_id long, n_pretokens long, n_tokens long, log_prob double"
 
 def _counter(path: str):
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        pieces = Pieces([p for p in sentence_pieces(path) if len(p) <= LONGEST_PIECE])
+        pieces = Pieces(sentence_pieces(path))
         score = log_ranks(len(pieces.pieces))
         table = WordTable(
             ~bytescan.byte_class(SPACES), np.arange(256, dtype=np.uint8), lambda raw, bounds: terminal_counts(pieces, score, raw, bounds), 2
