@@ -19,19 +19,28 @@ def shared_folder(spark: SparkSession) -> str:
     return str(base).rstrip("/")
 
 
-def written(df: DataFrame, what: str) -> DataFrame:
-    """``df`` written as a table in the shared folder and read again.
+def written(df: DataFrame, what: str, by: str | None = None) -> DataFrame:
+    """``df`` written as a table in the shared folder, in subfolders by the column ``by``, and read again.
 
     It cuts the lineage, survives the loss of executors, and gives the planner
     the true size. The JVM deletes it when the application ends.
     """
     spark = df.sparkSession
     path = f"{shared_folder(spark)}/llm-{what}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    df.write.parquet(path, partitionBy=by)
     jvm = spark.sparkContext._jvm
     at = jvm.org.apache.hadoop.fs.Path(path)
     at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(at)
-    return spark.read.schema(df.schema).parquet(path)
+    table = spark.read.schema(df.schema).parquet(path)
+    table._written_at = path
+    return table
+
+
+def dropped(table: DataFrame) -> None:
+    """Deletes a table that ``written`` made, once nothing that still has to run reads it."""
+    spark = table.sparkSession
+    at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(table._written_at)
+    at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
 
 
 def planned_bytes(df: DataFrame) -> int:
