@@ -2,7 +2,7 @@
 
 Each language has a probability for every piece of a public vocabulary. The
 probability of a word is summed over all its segmentations into pieces by a
-forward pass over its bytes; a text takes the language under which the product
+forward pass over its bytes, whatever its length; a text takes the language under which the product
 over its words (and the language's share of the learning texts) is largest.
 
 Learning takes one expectation step: under a rank-based first guess that all
@@ -22,13 +22,10 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import bytescan
-from .store import bounded_batches
+from . import bytescan, segments
+from .store import bounded_batches, giving_back
 from .words import Pieces, WordTable, sentence_pieces
 
-LONGEST_PIECE = 6
-SPAN = 48
-CELLS = 1 << 21
 COUNT_UNIT = 1000.0
 PRIOR_WEIGHT = 1000.0
 MOST_LANGUAGES = 1000
@@ -36,8 +33,8 @@ UNDETERMINED = "und"
 
 
 def vocabulary(path: str) -> Pieces:
-    """The pieces of the model file of up to ``LONGEST_PIECE`` bytes, in the file's order, and all bytes."""
-    return Pieces([p for p in sentence_pieces(path) if len(p) <= LONGEST_PIECE])
+    """The ordinary pieces of the model file, in the file's order, and all bytes."""
+    return Pieces(sentence_pieces(path))
 
 
 def word_bytes() -> np.ndarray:
@@ -52,84 +49,19 @@ def rank_guess(n: int) -> np.ndarray:
     return p / p.sum()
 
 
-def marked_spans(raw: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Words with a blank before each, cut into spans of up to ``SPAN`` bytes: bytes, starts, ends, word of each span."""
+def marked(raw: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Words with a blank before each, and their bounds."""
     n = len(bounds) - 1
     size = np.diff(bounds) + 1
     to = np.concatenate([[0], np.cumsum(size)])
-    marked = np.full(to[-1], 32, np.uint8)
-    marked[np.arange(len(raw)) + np.repeat(np.arange(1, n + 1), size - 1)] = raw
-    parts = -(-size // SPAN)
-    word = np.repeat(np.arange(n), parts)
-    k = np.arange(len(word)) - np.repeat(np.cumsum(parts) - parts, parts)
-    begin = to[word] + k * SPAN
-    return marked, begin, np.minimum(begin + SPAN, to[word + 1]), word
-
-
-def _batches(begin: np.ndarray, end: np.ndarray, width: int) -> Iterator[tuple[np.ndarray, int]]:
-    """Spans in order of length, in batches of bounded size: indices and the longest length."""
-    size = end - begin
-    order = np.argsort(size, kind="stable")
-    at = 0
-    while at < len(order):
-        n = max(1, CELLS // (width * (int(size[order[min(at + 4096, len(order) - 1)]]) + 1)))
-        part = order[at : at + n]
-        yield part, int(size[part[-1]])
-        at += n
+    out = np.full(to[-1], 32, np.uint8)
+    out[np.arange(len(raw)) + np.repeat(np.arange(1, n + 1), size - 1)] = raw
+    return out, to
 
 
 def forward(pieces: Pieces, prob: np.ndarray, raw: np.ndarray, bounds: np.ndarray) -> np.ndarray:
-    """Log probability of each word under each column of ``prob`` (pieces x languages)."""
-    out = np.zeros((len(bounds) - 1, prob.shape[1]))
-    if not len(out):
-        return out
-    marked, begin, end, word = marked_spans(raw, bounds)
-    pieces.load(marked)
-    for part, longest in _batches(begin, end, prob.shape[1]):
-        b, size = begin[part], end[part] - begin[part]
-        alpha = np.zeros((longest + 1, len(part), prob.shape[1]))
-        alpha[0] = 1.0
-        for j in range(1, longest + 1):
-            live = int(np.searchsorted(size, j))
-            for length in range(1, min(j, pieces.longest) + 1):
-                piece = pieces.find(b[live:] + (j - length), b[live:] + j)
-                hit = np.flatnonzero(piece >= 0)
-                if len(hit):
-                    alpha[j, live + hit] += alpha[j - length, live + hit] * prob[piece[hit]]
-        np.add.at(out, word[part], np.log(alpha[size, np.arange(len(part))]))
-    return out
-
-
-def expected_counts(pieces: Pieces, guess: np.ndarray, raw: np.ndarray, bounds: np.ndarray, weight: np.ndarray) -> np.ndarray:
-    """Expected occurrences of each piece, for each column of ``weight`` (words x languages)."""
-    out = np.zeros((len(pieces.pieces), weight.shape[1]))
-    if not len(weight):
-        return out
-    marked, begin, end, word = marked_spans(raw, bounds)
-    pieces.load(marked)
-    for part, longest in _batches(begin, end, 4):
-        b, size, w = begin[part], end[part] - begin[part], weight[word[part]]
-        alpha, beta = np.zeros((longest + 1, len(part))), np.zeros((longest + 1, len(part)))
-        alpha[0] = 1.0
-        beta[size, np.arange(len(part))] = 1.0
-        found = []
-        for j in range(1, longest + 1):
-            live = int(np.searchsorted(size, j))
-            for length in range(1, min(j, pieces.longest) + 1):
-                piece = pieces.find(b[live:] + (j - length), b[live:] + j)
-                hit = np.flatnonzero(piece >= 0)
-                if len(hit):
-                    piece, hit = piece[hit], live + hit
-                    alpha[j, hit] += alpha[j - length, hit] * guess[piece]
-                    found.append((j - length, j, hit, piece))
-        for i, j, hit, piece in reversed(found):
-            beta[i, hit] += beta[j, hit] * guess[piece]
-        total = alpha[size, np.arange(len(part))]
-        for i, j, hit, piece in found:
-            share = alpha[i, hit] * guess[piece] * beta[j, hit] / total[hit]
-            for k in range(weight.shape[1]):
-                out[:, k] += np.bincount(piece, share * w[hit, k], minlength=len(out))
-    return out
+    """Log probability of each word, over all its segmentations, under each column of ``prob`` (pieces x languages)."""
+    return segments.log_sums(pieces, prob, *marked(raw, bounds))
 
 
 def _learner(path: str, languages: list[str]):
@@ -151,7 +83,7 @@ def _learner(path: str, languages: list[str]):
         def flush() -> None:
             if raws:
                 bounds = np.concatenate([[0], np.cumsum(np.concatenate(sizes))])
-                total[:] += expected_counts(pieces, guess, np.concatenate(raws), bounds, table.rows)
+                total[:] += segments.expected_counts(pieces, guess, *marked(np.concatenate(raws), bounds), table.rows)
             raws.clear()
             sizes.clear()
             weights.clear()
@@ -163,7 +95,7 @@ def _learner(path: str, languages: list[str]):
             for chunk, first, which in table.scan(pc.utf8_lower(batch.column(0))):
                 lang = np.repeat(codes[chunk.lo : chunk.hi], np.diff(first))
                 table.rows += np.bincount(which * len(languages) + lang, minlength=table.rows.size).reshape(table.rows.shape)
-                if len(table.rows) > 400_000:
+                if len(table.rows) > 200_000:
                     flush()
         flush()
         piece, k = np.nonzero(total)
@@ -172,7 +104,7 @@ def _learner(path: str, languages: list[str]):
             names=["piece", "k", "n"],
         )
 
-    return learn
+    return giving_back(learn)
 
 
 def learn(docs: DataFrame, path: str) -> tuple[list[str], np.ndarray, np.ndarray]:
@@ -228,7 +160,7 @@ def _predictor(path: str, languages: list[str], log_share: np.ndarray, prob: np.
                 [*(batch.column(c) for c in names), pa.array(pred, pa.string()), pa.array(fair, pa.float64())], names=[*names, "lang_pred", "score"]
             )
 
-    return predict
+    return giving_back(predict)
 
 
 def predicted_languages(docs: DataFrame, path: str, modulus: int = 3, held: int = 1, carry: list[str] | None = None) -> DataFrame:

@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
+from collections.abc import Callable, Iterator
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 def shared_folder(spark: SparkSession) -> str:
@@ -44,8 +47,12 @@ def dropped(table: DataFrame) -> None:
 
 
 def planned_bytes(df: DataFrame) -> int:
-    """What the optimizer takes the size of ``df`` to be; the files' size for a plain scan."""
-    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    """What the optimizer takes the size of ``df`` (with a column text) to be: the files' size for a plain scan.
+
+    Where it knows nothing and takes the largest number, the texts are measured.
+    """
+    n = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    return n if n < 1 << 60 else int(df.agg(F.sum(F.octet_length("text"))).first()[0] or 0)
 
 
 def buckets_for(n_bytes: int, each: int = 16 << 20, least: int = 64, most: int = 1 << 20) -> int:
@@ -67,3 +74,22 @@ def bounded_batches(df: DataFrame, n_bytes: int = 8 << 20) -> DataFrame:
     if not now.isdigit() or int(now) > n_bytes:
         conf.set(key, str(n_bytes))
     return df
+
+
+def giving_back(task: Callable) -> Callable:
+    """``task`` over batches, after which the worker gives free memory back to the system.
+
+    Workers are kept for later tasks; what the allocators hold counts against the executor until then.
+    """
+
+    def run(given: Iterator) -> Iterator:
+        yield from task(given)
+        import pyarrow
+
+        pyarrow.default_memory_pool().release_unused()
+        try:
+            ctypes.CDLL("libc.so.6").malloc_trim(0)
+        except (OSError, AttributeError):  # another C library
+            pass
+
+    return run

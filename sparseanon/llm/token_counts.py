@@ -11,7 +11,6 @@ pre-tokens end are kept for the task's later texts.
 
 from __future__ import annotations
 
-import sys
 from collections.abc import Iterator
 
 import numpy as np
@@ -19,14 +18,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import bytescan
-from .store import bounded_batches
+from . import bytescan, segments
+from .store import bounded_batches, giving_back
 from .words import Pieces, WordTable, sentence_pieces
 
 SPACES = b" \t\n\v\f\r"
-#: No piece is left out for its length.
-LONGEST_PIECE = sys.maxsize
 BATCH = 1 << 15
+#: Pre-tokens over so many bytes have few prefixes in common with others: each is cut by itself.
+LONG_BYTES = 256
 EPS = 1e-9
 
 
@@ -48,8 +47,12 @@ def terminal_counts(pieces: Pieces, score: np.ndarray, raw: np.ndarray, bounds:
     out = np.zeros((n, 2))
     size = np.diff(bounds)
     order = np.argsort(size, kind="stable")
-    for at in range(0, n, BATCH):
-        part = order[at : at + BATCH]
+    n_short = int(np.searchsorted(size[order], LONG_BYTES, side="right"))
+    for i in order[n_short:].tolist():
+        word = np.concatenate([np.full(1, 32, np.uint8), raw[bounds[i] : bounds[i + 1]]])
+        out[i] = segments.best_cuts(pieces, score, word, np.array([0, len(word)]))[0]
+    for at in range(0, n_short, BATCH):
+        part = order[at : min(at + BATCH, n_short)]
         length = size[part]
         longest = int(length[-1])
         marked = np.full(int((length + 1).sum()), 32, np.uint8)
@@ -110,7 +113,7 @@ def _counter(path: str):
                 names=["doc_id", "n_pretokens", "n_tokens", "log_prob"],
             )
 
-    return count
+    return giving_back(count)
 
 
 def token_counts(docs: DataFrame, path: str) -> DataFrame:

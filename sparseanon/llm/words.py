@@ -18,7 +18,7 @@ class WordTable:
     it passes ``most`` words: then words are valued again, with the same result.
     """
 
-    def __init__(self, inside: np.ndarray, fold: np.ndarray, value: Callable, width: int, most: int = 1_500_000) -> None:
+    def __init__(self, inside: np.ndarray, fold: np.ndarray, value: Callable, width: int, most: int = 300_000) -> None:
         self.inside, self.fold, self.value, self.width, self.most = inside, fold, value, width, most
         self.hasher = bytescan.Hasher()
         self.clear()
