@@ -1,11 +1,11 @@
 """Toxicity by a linear classifier on character n-grams scaled by naive Bayes ratios.
 
-A text is the set of its hashed n-grams of three to five bytes, lower-cased,
-with everything that isn't a letter as a blank. For each n-gram the share of
-toxic and of other learning texts that hold it gives a log ratio; n-grams whose
-ratio is no further from zero than chance makes likely are left out. The ratios
-cover all learning texts. A logistic regression is then fitted on the remaining
-n-grams, each with its ratio as the feature's value.
+A text is the set of its n-grams of three to five characters (code points), lower-cased,
+with everything in ASCII that isn't a letter as a blank; an n-gram is named by 22 bits of a
+hash. For each n-gram the share of toxic and of other learning texts that hold it gives a
+log ratio; n-grams whose ratio is no further from zero than chance makes likely are left
+out. The ratios cover all learning texts. A logistic regression is then fitted on all the
+remaining n-grams, each with its ratio as the feature's value.
 """
 
 from __future__ import annotations
@@ -19,162 +19,177 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import bytescan
-from .store import bounded_batches
+from .store import bounded_batches, giving_back, written
 
 GRAMS = (3, 4, 5)
-BITS = 19
+BITS = 22
 #: The regression is fitted on about this many labelled texts at most, taken by hash of doc_id.
 MOST_FITTED = 8_000
 #: Labels up to this number are broadcast to the texts (16 bytes each); more are joined by shuffle.
-MOST_BROADCAST = 2_000_000
+MOST_BROADCAST = 1_000_000
 LEAST_Z = 3.0
-#: The regression has at most this many n-grams: those furthest from chance.
-MOST_FEATURES = 4096
 ALPHA = 0.5
-
-
-def _fold() -> np.ndarray:
-    table = np.full(256, 32, np.uint8)
-    table[97:123] = np.arange(97, 123)
-    table[128:] = np.arange(128, 256)
-    return table
-
-
-def gram_codes(chunk: bytescan.Chunk, fold: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
-    """(n, code of the n-gram that begins at each byte), for each n."""
-    data = fold[chunk.data].astype(np.uint64)
-    packed = data
-    for n in range(2, max(GRAMS) + 1):
-        if len(data) < n:
-            return
-        packed = packed[:-1] * np.uint64(256) + data[n - 1 :]
-        if n in GRAMS:
-            salted = packed * np.uint64(0x9E3779B97F4A7C15) + np.uint64(n * 0xD6E8FEB86659FD93 % (1 << 64))
-            yield n, (bytescan.mix64(salted) >> np.uint64(64 - BITS)).astype(np.int32)
-
-
-def present(chunk: bytescan.Chunk, fold: np.ndarray, number: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Distinct pairs of a text of the chunk and a feature; ``number``: a code's feature, or -1."""
-    pairs = []
-    for n, codes in gram_codes(chunk, fold):
-        feature = number[codes]
-        at = np.flatnonzero(feature >= 0)
-        text = chunk.owner(at)
-        inside = at + n <= chunk.starts[text + 1]
-        pairs.append(text[inside].astype(np.int64) << 32 | feature[at[inside]].astype(np.int64))
-    if not pairs:
-        return np.zeros(0, np.int64), np.zeros(0, np.int64)
-    both = np.unique(np.concatenate(pairs))
-    return both >> 32, both & 0xFFFFFFFF
+STEPS = 120
+#: Texts whose gradient is worked out at once.
+SLICE = 256
+#: N-grams that a task counts before it hands its counts on.
+HELD_CODES = 400_000
+
+
+class Grams:
+    """Codes of the n-grams of a chunk of texts."""
+
+    def __init__(self) -> None:
+        self.fold = np.full(128, 32, np.uint32)
+        self.fold[97:123] = np.arange(97, 123)
+
+    def codes(self, chunk: bytescan.Chunk) -> tuple[np.ndarray, list[tuple[int, np.ndarray]]]:
+        """(where each text begins, and the end, in code points; (n, code of the n-gram that begins at each code point) for each n)."""
+        points = np.frombuffer(chunk.data.tobytes().decode().encode("utf-32-le"), np.uint32)
+        begins = np.zeros(len(chunk.data) + 1, np.int64)
+        np.cumsum((chunk.data & 0xC0) != 0x80, out=begins[1:])
+        folded = np.where(points < 128, self.fold[np.minimum(points, 127)], points).astype(np.uint64)
+        out, packed = [], folded
+        for n in range(2, max(GRAMS) + 1):
+            if len(folded) < n:
+                break
+            packed = packed[:-1] * np.uint64(0x9E3779B97F4A7C15) + folded[n - 1 :]
+            if n in GRAMS:
+                salted = packed + np.uint64(n * 0xD6E8FEB86659FD93 % (1 << 64))
+                out.append((n, (bytescan.mix64(salted) >> np.uint64(64 - BITS)).astype(np.int32)))
+        return begins[chunk.starts], out
+
+    def sets(self, texts: pa.Array, wanted: np.ndarray | None = None) -> Iterator[tuple[int, np.ndarray]]:
+        """The distinct codes of each text; of those ``wanted`` (a bool for each code) only, if given."""
+        for chunk in bytescan.chunks(pc.utf8_lower(texts)):
+            starts, by_n = self.codes(chunk)
+            if wanted is not None:
+                by_n = [(n, codes, np.flatnonzero(wanted[codes])) for n, codes in by_n]
+            for i in range(chunk.hi - chunk.lo):
+                a, b = int(starts[i]), int(starts[i + 1])
+                if wanted is None:
+                    parts = [codes[a : max(a, b - n + 1)] for n, codes in by_n]
+                else:
+                    parts = [codes[at[np.searchsorted(at, a) : np.searchsorted(at, max(a, b - n + 1))]] for n, codes, at in by_n]
+                yield chunk.lo + i, np.unique(np.concatenate(parts)) if parts else np.zeros(0, np.int32)
 
 
 def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Columns text, label: how many texts of either label hold each code."""
-    fold = _fold()
-    held = np.zeros((2, 1 << BITS), np.int64)
-    mark = np.zeros(1 << BITS, dtype=bool)
+    grams = Grams()
+    held: list[list[np.ndarray]] = [[], []]
+
+    def counted() -> pa.RecordBatch:
+        parts = [np.unique(np.concatenate(x) if x else np.zeros(0, np.int32), return_counts=True) for x in held]
+        code = np.concatenate([c for c, _ in parts])
+        zero = [np.zeros(len(c), np.int64) for c, _ in parts]
+        n0, n1 = np.concatenate([parts[0][1], zero[1]]), np.concatenate([zero[0], parts[1][1]])
+        return pa.RecordBatch.from_arrays([pa.array(code.astype(np.int32)), pa.array(n0), pa.array(n1)], names=["code", "n0", "n1"])
+
+    size = 0
     for batch in batches:
         label = batch.column(1).to_pylist()
-        for chunk in bytescan.chunks(pc.utf8_lower(batch.column(0))):
-            by_n = list(gram_codes(chunk, fold))
-            for i in range(chunk.hi - chunk.lo):
-                a, b = int(chunk.starts[i]), int(chunk.starts[i + 1])
-                for n, codes in by_n:
-                    mark[codes[a : max(a, b - n + 1)]] = True
-                at = np.flatnonzero(mark)
-                held[label[chunk.lo + i], at] += 1
-                mark[at] = False
-    code = np.flatnonzero(held.any(axis=0))
-    yield pa.RecordBatch.from_arrays([pa.array(code.astype(np.int32)), pa.array(held[0, code]), pa.array(held[1, code])], names=["code", "n0", "n1"])
+        for i, codes in grams.sets(batch.column(0)):
+            held[label[i]].append(codes)
+            size += len(codes)
+            if size > 8 * HELD_CODES:
+                yield counted()
+                held, size = [[], []], 0
+    if size:
+        yield counted()
 
 
-def _featurizer(number: np.ndarray):
+def _featurizer(code: np.ndarray):
     def features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        fold = _fold()
+        grams = Grams()
+        wanted = np.zeros(1 << BITS, dtype=bool)
+        wanted[code] = True
         for batch in batches:
-            found = [b""] * len(batch)
-            for chunk in bytescan.chunks(pc.utf8_lower(batch.column(0))):
-                text, feature = present(chunk, fold, number)
-                cut = np.searchsorted(text, np.arange(chunk.hi - chunk.lo + 1))
-                for i in range(chunk.hi - chunk.lo):
-                    found[chunk.lo + i] = feature[cut[i] : cut[i + 1]].astype(np.int32).tobytes()
+            found = [np.searchsorted(code, codes).astype(np.int32).tobytes() for _, codes in grams.sets(batch.column(0), wanted)]
             yield pa.RecordBatch.from_arrays([batch.column(1), pa.array(found, pa.binary())], names=["label", "features"])
 
-    return features
+    return giving_back(features)
 
 
-def fit(labels: np.ndarray, features: list[np.ndarray], ratio: np.ndarray, l2: float = 0.02, steps: int = 400) -> tuple[np.ndarray, float]:
-    """Weights of features whose value is their ratio where present, and the intercept."""
-    row = np.repeat(np.arange(len(features), dtype=np.int32), [len(f) for f in features])
-    col = np.concatenate(features) if features else np.zeros(0, np.int32)
-    value = ratio[col].astype(np.float32)
+def fit(labels: np.ndarray, features: list[np.ndarray], ratio: np.ndarray, l2: float = 0.02, steps: int = STEPS, rate: float = 0.2) -> tuple[np.ndarray, float]:
+    """Weights of features whose value is their ratio where present, and the intercept.
+
+    Gradients are summed over slices of texts, so that memory is that of the features' numbers.
+    """
     n = max(len(labels), 1)
-    rate = (labels.sum() + 0.5) / (n + 1.0)
-    weight, bias = np.zeros(len(ratio)), float(np.log(rate / (1 - rate)))
+    share = (labels.sum() + 0.5) / (n + 1.0)
+    weight, bias = np.zeros(len(ratio)), float(np.log(share / (1 - share)))
     seen_w, seen_b = np.full(len(ratio), 1e-8), 1e-8
+    slices = []
+    for at in range(0, len(features), SLICE):
+        part = features[at : at + SLICE]
+        slices.append((labels[at : at + SLICE], np.concatenate(part), np.array([len(x) for x in part])))
     for _ in range(steps):
-        margin = bias + np.bincount(row, value * weight[col], minlength=len(labels))
-        error = 1 / (1 + np.exp(-margin)) - labels
-        grad = np.bincount(col, value * error[row], minlength=len(ratio)) / n + l2 * weight / np.sqrt(n)
-        grad_b = error.mean()
+        grad, errors = np.zeros(len(ratio)), 0.0
+        effect = weight * ratio
+        for truth, col, sizes in slices:
+            row = np.repeat(np.arange(len(sizes)), sizes)
+            margin = bias + np.bincount(row, effect[col], minlength=len(sizes))
+            error = 1 / (1 + np.exp(-margin)) - truth
+            grad += np.bincount(col, error[row], minlength=len(ratio))
+            errors += error.sum()
+        grad = grad * ratio / n + l2 * weight / np.sqrt(n)
+        grad_b = errors / n
         seen_w += grad * grad
         seen_b += grad_b * grad_b
-        weight -= 0.1 * grad / np.sqrt(seen_w)
-        bias -= 0.1 * grad_b / np.sqrt(seen_b)
+        weight -= rate * grad / np.sqrt(seen_w)
+        bias -= rate * grad_b / np.sqrt(seen_b)
     return weight, float(bias)
 
 
 def learn(labelled: DataFrame) -> tuple[np.ndarray, np.ndarray, float]:
-    """(feature of each code or -1, weight of each feature, intercept) from doc_id, text and label (0 or 1)."""
+    """(codes of the features, ascending, weight of each, intercept) from doc_id, text and label (0 or 1).
+
+    Counts are compared with chance where they are; what comes to the driver is the n-grams that
+    differ, at most 2**BITS whatever the data, and the features of ``MOST_FITTED`` texts.
+    """
     by_label = {r["label"]: r["count"] for r in labelled.groupBy("label").count().collect()}
     n0, n1 = by_label.get(0, 0), by_label.get(1, 0)
-    number = np.full(1 << BITS, -1, np.int32)
+    none = np.zeros(0, np.int32)
     if not n0 or not n1:
         rate = (n1 + 0.5) / (n0 + n1 + 1.0) if n0 + n1 else 0.0
-        return number, np.zeros(0), float(np.log(rate / (1 - rate))) if rate else -20.0
+        return none, np.zeros(0), float(np.log(rate / (1 - rate))) if rate else -20.0
     texts = labelled.select(F.coalesce("text", F.lit("")).alias("text"), F.col("label").cast("int").alias("label"))
-    counts = (
-        texts.mapInArrow(_count, "code int, n0 long, n1 long").groupBy("code").agg(F.sum("n0").alias("n0"), F.sum("n1").alias("n1")).toArrow()
-    )
-    order = np.argsort(counts["code"].to_numpy())
-    code, c0, c1 = (counts[c].to_numpy()[order] for c in ("code", "n0", "n1"))
-    p0, p1 = (c0 + ALPHA) / (n0 + 2 * ALPHA), (c1 + ALPHA) / (n1 + 2 * ALPHA)
-    ratio = np.log(p1 / p0)
-    pooled = (c0 + c1 + 2 * ALPHA) / (n0 + n1 + 4 * ALPHA)
-    z = (p1 - p0) / np.sqrt(pooled * (1 - pooled) * (1 / n0 + 1 / n1))
-    strength = np.abs(z)
-    least = np.sort(strength)[-MOST_FEATURES] if len(strength) > MOST_FEATURES else 0.0
-    chosen = strength >= max(LEAST_Z, least)
-    number[code[chosen]] = np.arange(int(chosen.sum()))
-    ratio = ratio[chosen]
+    counts = texts.mapInArrow(giving_back(_count), "code int, n0 long, n1 long").groupBy("code").agg(F.sum("n0").alias("n0"), F.sum("n1").alias("n1"))
+    p0, p1 = (F.col("n0") + ALPHA) / (n0 + 2 * ALPHA), (F.col("n1") + ALPHA) / (n1 + 2 * ALPHA)
+    pooled = (F.col("n0") + F.col("n1") + 2 * ALPHA) / (n0 + n1 + 4 * ALPHA)
+    z = F.abs(p1 - p0) / F.sqrt(pooled * (1 - pooled) * (1 / n0 + 1 / n1))
+    told = written(counts.where(z >= LEAST_Z).select("code", F.log(p1 / p0).cast("float").alias("ratio")), "grams").toArrow()
+    order = np.argsort(told["code"].to_numpy())
+    code, ratio = told["code"].to_numpy()[order], told["ratio"].to_numpy()[order].astype(float)
     part = min(1.0, MOST_FITTED / (n0 + n1))
     sample = labelled.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) < int(part * (1 << 30)))
     rows = (
         sample.select(F.coalesce("text", F.lit("")).alias("text"), F.col("label").cast("int").alias("label"))
-        .mapInArrow(_featurizer(number), "label int, features binary")
+        .mapInArrow(_featurizer(code), "label int, features binary")
         .toArrow()
     )
     features = [np.frombuffer(x, np.int32) for x in rows["features"].to_pylist()]
     labels = rows["label"].to_numpy().astype(float)
     order = sorted(range(len(features)), key=lambda i: (labels[i], features[i].tobytes()))
     weight, bias = fit(labels[order], [features[i] for i in order], ratio)
-    return number, weight * ratio, bias
+    return code, (weight * ratio).astype(np.float32), bias
 
 
-def _scorer(number: np.ndarray, weight: np.ndarray, bias: float):
+def _scorer(code: np.ndarray, weight: np.ndarray, bias: float):
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        fold = _fold()
+        grams = Grams()
+        wanted, value = np.zeros(1 << BITS, dtype=bool), np.zeros(1 << BITS, np.float32)
+        wanted[code], value[code] = True, weight
         for batch in batches:
             margin = np.full(len(batch), bias)
-            if len(weight):
-                for chunk in bytescan.chunks(pc.utf8_lower(batch.column(1))):
-                    text, feature = present(chunk, fold, number)
-                    margin[chunk.lo : chunk.hi] += np.bincount(text, weight[feature], minlength=chunk.hi - chunk.lo)
+            for i, codes in grams.sets(batch.column(1), wanted) if len(code) else ():
+                margin[i] += value[codes].sum(dtype=np.float64)
             yield pa.RecordBatch.from_arrays(
                 [batch.column(0).cast(pa.int64()), batch.column(2), pa.array(1 / (1 + np.exp(-margin)))], names=["doc_id", "held_out", "score"]
             )
 
-    return score
+    return giving_back(score)
 
 
 def toxicity_scores(docs: DataFrame, labels: DataFrame, modulus: int = 4, held: int = 2, threshold: float = 0.3) -> DataFrame:
@@ -197,8 +212,8 @@ def toxicity_scores(docs: DataFrame, labels: DataFrame, modulus: int = 4, held:
     if labels.count() <= MOST_BROADCAST:
         known = F.broadcast(known)
     labelled = rows.where(~F.col("held_out")).join(known, "doc_id").select("doc_id", "text", "label")
-    number, weight, bias = learn(labelled)
+    code, weight, bias = learn(labelled)
     return (
-        rows.mapInArrow(_scorer(number, weight, bias), "doc_id long, held_out boolean, score double")
+        rows.mapInArrow(_scorer(code, weight, bias), "doc_id long, held_out boolean, score double")
         .select("doc_id", "held_out", "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
     )
