@@ -1,13 +1,14 @@
 """Best-fit packing of token pieces into sequences, certified by lower bounds.
 
 Documents are encoded, ended by a separator id and cut into pieces that fit a
-sequence. Pieces are dealt into parts by hash, and each part is packed by
-best-fit decreasing. Dual-feasible functions give a lower bound on the number
-of sequences a part needs; a part that meets its bound is *certified* and done.
-Parts with a gap give up the pieces of their unfilled sequences to a pool of
-up to eight such parts, where best-fit decreasing runs again; the new packing
-is taken if it needs fewer sequences. Pools grow eightfold for a fixed number
-of rounds, so that a task never holds more than ``PART_PIECES * 8**rounds`` pieces.
+sequence. Runs of pieces, in the order in which they are read, are parts, and
+each part is packed by best-fit decreasing. Dual-feasible functions give a lower
+bound on the number of sequences a part needs; a part that meets its bound is
+*certified* and done. Parts with a gap give up the pieces of their unfilled
+sequences to pools of neighbouring parts, where best-fit decreasing runs again;
+the new packing is taken if it needs fewer sequences. Rounds go on, each with
+pools of what is still open, until one pool holds it all or a round saves
+nothing. A pool has a bounded number of pieces, whatever the table's size.
 """
 
 from __future__ import annotations
@@ -18,17 +19,18 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from .pretokens import Encoder
-from .store import bounded_batches, written
+from .store import bounded_batches, giving_back, written
 
 PART_PIECES = 4096
-POOLED = 8
-ROUNDS = 2
-PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
-PACKED = f"{PIECES}, part long, bin long, offset long, fill long, gap long"
+#: A pool holds about this many pieces at most.
+POOL_PIECES = 32_768
+PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long, place long"
+PACKED = f"{PIECES}, part long, round int, bin long, offset long, fill long, gap long"
 
 
 def best_fit_decreasing(sizes: np.ndarray, capacity: int) -> tuple[np.ndarray, np.ndarray]:
@@ -89,40 +91,42 @@ def _encoded(ranks_path: str, json_path: str, capacity: int, end_id: int):
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tool = Encoder(ranks_path, json_path)
         for batch in batches:
-            ids = batch.column(0).cast(pa.int64()).to_pylist()
-            out: tuple[list, ...] = ([], [], [], [], [])
-            for doc_id, tokens in zip(ids, tool.ids(batch.column(1).to_pylist()), strict=True):
+            ids, places = (batch.column(i).cast(pa.int64()).to_pylist() for i in (0, 2))
+            out: tuple[list, ...] = ([], [], [], [], [], [])
+            for doc_id, place, tokens in zip(ids, places, tool.ids(batch.column(1).to_pylist()), strict=True):
                 raw = np.append(tokens, np.uint32(end_id)).astype("<u4").tobytes()
                 n = len(raw) // 4
                 pieces = -(-n // capacity)
                 start = 0
                 for k in range(pieces):
                     stop = n - (pieces - 1 - k) * capacity
-                    row = (doc_id, k, start, stop - start, zlib.crc32(raw[4 * start : 4 * stop]))
+                    row = (doc_id, k, start, stop - start, zlib.crc32(raw[4 * start : 4 * stop]), place)
                     for column, value in zip(out, row, strict=True):
                         column.append(value)
                     start = stop
-            kinds = (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64())
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(c, k) for c, k in zip(out, kinds, strict=True)], names=["doc_id", "piece", "start", "length", "ids_crc32"]
-            )
+            kinds = (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64())
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out, kinds, strict=True)], names=[x.split()[0] for x in PIECES.split(", ")])
 
-    return encode
+    return giving_back(encode)
 
 
-def token_pieces(docs: DataFrame, ranks_path: str, json_path: str, capacity: int = 1024, end_id: int = 2) -> DataFrame:
-    """The pieces of every document: all of ``capacity`` tokens but the first, which may be shorter."""
-    return bounded_batches(docs).select("doc_id", "text").mapInArrow(_encoded(ranks_path, json_path, capacity, end_id), PIECES)
+def token_pieces(docs: DataFrame, ranks_path: str, json_path: str, capacity: int = 1024, end_id: int = 2, place: Column | None = None) -> DataFrame:
+    """The pieces of every document: all of ``capacity`` tokens but the first, which may be shorter.
+
+    ``place`` is the document's place in an order that sequences shall follow; null without it.
+    """
+    place = (F.lit(None) if place is None else place).cast("long").alias("place")
+    return bounded_batches(docs.select("doc_id", "text", place)).mapInArrow(_encoded(ranks_path, json_path, capacity, end_id), PIECES)
 
 
-def _packer(capacity: int):
+def _packer(capacity: int, round_no: int = 0):
     def pack(rows: pd.DataFrame) -> pd.DataFrame:
         rows = rows.sort_values(["length", "doc_id", "piece", "ids_crc32"], ascending=[False, True, True, True], kind="stable")
         sizes = rows["length"].to_numpy()
         bins, offsets = best_fit_decreasing(sizes, capacity)
         fill = np.bincount(bins, weights=sizes).astype(np.int64)
         gap = len(fill) - lower_bound(sizes, capacity)
-        return rows.assign(bin=bins, offset=offsets, fill=fill[bins], gap=gap)[PACKED_NAMES]
+        return rows.assign(bin=bins, offset=offsets, fill=fill[bins], gap=gap, round=round_no)[PACKED_NAMES]
 
     return pack
 
@@ -130,56 +134,65 @@ def _packer(capacity: int):
 PACKED_NAMES = [x.split()[0] for x in PACKED.split(", ")]
 
 
-def _repacker(capacity: int, shift: int):
-    pack = _packer(capacity)
+def _repacker(capacity: int, round_no: int):
+    pack = _packer(capacity, round_no)
 
     def repack(rows: pd.DataFrame) -> pd.DataFrame:
-        before = len(rows[["part", "bin"]].drop_duplicates())
-        fresh = pack(rows.assign(part=(rows["pool"].iloc[0] << 8) + shift))
+        before = len(rows[["part", "round", "bin"]].drop_duplicates())
+        fresh = pack(rows.assign(part=rows["part"].min()))
         if fresh["bin"].max() + 1 < before:
             return fresh
-        return rows[PACKED_NAMES]
+        return rows.assign(gap=fresh["gap"].iloc[0] + before - fresh["bin"].max() - 1)[PACKED_NAMES]
 
     return repack
 
 
+def _numbered(state: DataFrame) -> DataFrame:
+    """``state`` with its parts numbered in order of their first places (then as they are). One row for each part is ordered."""
+    first = state.groupBy("part").agg(F.min("place").alias("first"))
+    numbers = first.select("part", (F.row_number().over(Window.orderBy("first", "part")) - 1).cast("long").alias("number"))
+    return state.join(numbers, "part").withColumn("part", F.col("number")).select(*PACKED_NAMES)
+
+
 def pack(pieces: DataFrame, capacity: int = 1024) -> DataFrame:
     """Adds sequence_id, offset, and what is known of each sequence's part: fill and gap.
 
     ``pieces``: see ``token_pieces``, each 1 to ``capacity`` long. ``gap`` is the number of sequences
-    over the lower bound when the piece's part was packed last; 0 certifies it.
-    Repeated rows are separate pieces. An empty table gives an empty table.
+    over the lower bound when the piece's part or pool was packed last; 0 certifies it.
+    Sequences follow the places of the pieces, part by part. Repeated rows are separate pieces,
+    and parts are runs of rows, so that no key, however frequent, makes a large part.
+    An empty table gives an empty table.
     """
     held = written(pieces, "pieces")
-    n = held.count()
-    parts = max(1, -(-n // PART_PIECES))
-    part = F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(parts)) * 256
-    state = held.withColumn("part", part).groupBy("part").applyInPandas(_packer(capacity), PACKED)
-    reach = 1
-    for k in range(1, ROUNDS + 1):
-        state = written(state, f"packed{k}")
-        if parts == 1:
+    run = F.floor(F.monotonically_increasing_id() / PART_PIECES).alias("part")
+    packed = written(held.select("*", run).groupBy("part").applyInPandas(_packer(capacity), PACKED), "packed")
+    state = written(_numbered(packed), "numbered")
+    open_piece = (F.col("gap") > 0) & (F.col("fill") < capacity)
+    done, left = [state.where(~open_piece)], state.where(open_piece)
+    sequences = F.count_distinct("part", "round", "bin").alias("n")
+    before = left.agg(sequences).first()["n"]
+    for k in range(1, 64):
+        given = left.groupBy("part").agg(F.count(F.lit(1)).alias("n"))
+        above = F.coalesce(F.sum("n").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+        pools = written(given.select("part", F.floor(above / POOL_PIECES).alias("pool")), "pools")
+        span = pools.agg(F.count_distinct("pool").alias("pools"), F.count(F.lit(1)).alias("parts")).first()
+        if span["parts"] < 2:
             break
-        reach *= POOLED
-        gives = (F.col("gap") > 0) & (F.col("fill") < capacity)
-        original = F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(parts))
-        pool = F.floor(original / reach).cast("long")
-        names = PACKED_NAMES
-        again = (
-            state.where(gives)
-            .withColumn("pool", pool)
-            .groupBy("pool")
-            .applyInPandas(_repacker(capacity, k), PACKED)
-        )
-        state = state.where(~gives).select(*names).unionByName(again.select(*names))
-    return state.select(
-        "doc_id", "piece", "start", "length", "ids_crc32",
-        (F.shiftleft(F.col("part"), 20) + F.col("bin")).alias("sequence_id"),
-        "offset", "fill", "gap",
-    )
-
-
-def packed_documents(docs: DataFrame, ranks_path: str, json_path: str, capacity: int = 1024, end_id: int = 2) -> DataFrame:
+        again = written(left.join(pools, "part").groupBy("pool").applyInPandas(_repacker(capacity, k), PACKED), f"repacked{k}")
+        after = again.agg(sequences).first()["n"]
+        done.append(again.where(~open_piece))
+        left = again.where(open_piece)
+        if span["pools"] == 1 or after >= before:
+            break
+        before = left.agg(sequences).first()["n"]
+    out = left
+    for table in done:
+        out = out.unionByName(table)
+    group = F.col("part") * 64 + F.col("round")
+    return out.select("doc_id", "piece", "start", "length", "ids_crc32", (F.shiftleft(group, 17) + F.col("bin")).alias("sequence_id"), "offset", "fill", "gap")
+
+
+def packed_documents(docs: DataFrame, ranks_path: str, json_path: str, capacity: int = 1024, end_id: int = 2, place: Column | None = None) -> DataFrame:
     """``pack`` of ``token_pieces``. A null or empty text is one piece of the end id alone; a null
     doc_id is kept; other columns are ignored."""
-    return pack(token_pieces(docs, ranks_path, json_path, capacity, end_id), capacity)
+    return pack(token_pieces(docs, ranks_path, json_path, capacity, end_id, place), capacity)
