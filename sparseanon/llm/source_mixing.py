@@ -13,7 +13,8 @@ from __future__ import annotations
 
 import heapq
 from collections.abc import Iterator
-from math import isqrt
+from itertools import count, islice
+from math import gcd, sqrt
 
 import pandas as pd
 from pyspark.sql import DataFrame
@@ -23,44 +24,85 @@ from pyspark.sql.window import Window
 from .store import written
 
 BLOCK_DOCS = 64
-MOST_SOURCES = 100_000
-BUCKET_DOCS = 2048
+#: Default weights add up to about this.
+WEIGHT_SUM = 10_000
+#: Documents of a bucket in which a source's documents are numbered.
+BUCKET_DOCS = 256
+#: Sources up to this number (under 100 bytes each) are broadcast; more are joined by shuffle.
+MOST_BROADCAST = 100_000
+
+
+def _first_slots(weights: dict[str, int]) -> Iterator[str]:
+    """The source of each slot, from the start of a phase on, in which all of these have blocks."""
+    total = sum(weights.values())
+    placed = dict.fromkeys(weights, 0)
+    ready: list[tuple[int, str]] = []
+    waiting = [(0, s) for s in sorted(weights)]
+    heapq.heapify(waiting)
+    for slot in count():
+        while waiting and waiting[0][0] <= slot:
+            _, s = heapq.heappop(waiting)
+            heapq.heappush(ready, (-(-(placed[s] + 1) * total // weights[s]), s))
+        _, s = heapq.heappop(ready)
+        yield s
+        placed[s] += 1
+        heapq.heappush(waiting, (placed[s] * total // weights[s], s))
+
+
+def schedule(blocks: dict[str, int], weights: dict[str, int]) -> Iterator[tuple[int, str, int, int, int, int]]:
+    """(slot, source, block, times, slot step, block step): a block's slot, which repeats ``times`` times at those steps.
+
+    A phase lasts until a source runs out. After as many slots as the weights add up to,
+    every source has as many blocks as its weight, and the phase starts over: such a period
+    is worked out once and repeated as long as all sources last.
+    """
+    left = {s: n for s, n in blocks.items() if n}
+    done, slot = dict.fromkeys(left, 0), 0
+    while left:
+        divisor = gcd(*(weights[s] for s in left))
+        own = {s: weights[s] // divisor for s in left}
+        period = sum(own.values())
+        times = min((n - 1) // own[s] for s, n in left.items())
+        for repeats, last in [(times, False)] * bool(times) + [(1, True)]:
+            placed = dict.fromkeys(left, 0)
+            for k, s in enumerate(islice(_first_slots(own), period)):
+                yield slot + k, s, done[s] + placed[s], repeats, period, own[s]
+                placed[s] += 1
+                if last and placed[s] == left[s]:
+                    break
+            for s, n in placed.items():
+                done[s] += n * repeats
+                left[s] -= n * repeats
+            slot += (k + 1) * repeats
+        left = {s: n for s, n in left.items() if n}
 
 
 def interleaved(blocks: dict[str, int], weights: dict[str, int]) -> Iterator[tuple[str, int]]:
     """(source, block from 0) for each slot. ``blocks``: how many each source has; ``weights``: positive whole numbers."""
-    left = {s: n for s, n in blocks.items() if n}
-    done = dict.fromkeys(left, 0)
-    while left:
-        total = sum(weights[s] for s in left)
-        placed = dict.fromkeys(left, 0)
-
-        def window(s: str, j: int, total: int = total) -> tuple[int, int]:
-            return j * total // weights[s], -(-(j + 1) * total // weights[s])
-
-        ready: list[tuple[int, str]] = []
-        waiting = [(0, s) for s in sorted(left)]
-        heapq.heapify(waiting)
-        slot = 0
-        while True:
-            while waiting and waiting[0][0] <= slot:
-                _, s = heapq.heappop(waiting)
-                heapq.heappush(ready, (window(s, placed[s])[1], s))
-            _, s = heapq.heappop(ready)
-            yield s, done[s]
-            done[s] += 1
-            placed[s] += 1
-            left[s] -= 1
-            slot += 1
-            if not left[s]:
-                del left[s]
-                break
-            heapq.heappush(waiting, (window(s, placed[s])[0], s))
+    every = [(slot + i * gap, s, block + i * step) for slot, s, block, times, gap, step in schedule(blocks, weights) for i in range(times)]
+    for _, s, block in sorted(every):
+        yield s, block
 
 
 def default_weights(sizes: dict[str, int]) -> dict[str, int]:
     """Weights that flatten the sources: by the root of their numbers of documents."""
-    return {s: max(1, isqrt(n * 1_000_000)) for s, n in sizes.items()}
+    total = sum(map(sqrt, sizes.values())) or 1.0
+    return {s: max(1, round(WEIGHT_SUM * sqrt(n) / total)) for s, n in sizes.items()}
+
+
+SLOTS = "s string, block long, slot long, times long, gap long, step long"
+
+
+def _scheduler(weights: dict[str, int] | None, block_docs: int):
+    def slots(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        sizes = {s: int(n) for rows in batches for s, n in zip(rows["s"], rows["n"], strict=True)}
+        given = default_weights(sizes) if weights is None else {s: int(weights.get(s[1:] if s[0] == "=" else None, 1)) for s in sizes}
+        blocks = {s: -(-n // block_docs) for s, n in sizes.items()}
+        every = ((s, block, slot, times, gap, step) for slot, s, block, times, gap, step in schedule(blocks, given))
+        while part := list(islice(every, 50_000)):
+            yield pd.DataFrame(part, columns=[x.split()[0] for x in SLOTS.split(", ")])
+
+    return slots
 
 
 def mixed(docs: DataFrame, weights: dict[str, int] | None = None, block_docs: int = BLOCK_DOCS, source: str = "source") -> DataFrame:
@@ -69,53 +111,42 @@ def mixed(docs: DataFrame, weights: dict[str, int] | None = None, block_docs: in
     Within a source the order is by hash of doc_id. ``weights`` maps sources to
     positive whole numbers; a source it lacks weighs 1; without it, the root of
     the sources' sizes is used. Null sources are one source. Repeated rows and null doc_ids
-    are placed one after the other. Only sizes of sources (at most ``MOST_SOURCES``)
-    come to the driver. Columns named slot, block and position are replaced.
+    are placed one after the other. One task works out the order of the sources' blocks, a
+    period of the weights at a time, from the sources' sizes alone; repeating the periods and
+    placing documents is dealt over all. Columns named slot, block and position are replaced.
     """
+    if weights is not None and any(int(w) <= 0 for w in weights.values()):
+        raise ValueError("weights must be positive")
     names = [c for c in docs.columns if c not in ("slot", "block", "position")]
     key = F.coalesce(F.concat(F.lit("="), F.col(source).cast("string")), F.lit("null"))
-    counted = docs.groupBy(key.alias("s")).count().orderBy("s").limit(MOST_SOURCES + 1).collect()
-    if len(counted) > MOST_SOURCES:
-        raise ValueError(f"more than {MOST_SOURCES} sources")
-    sizes = {r["s"]: r["count"] for r in counted}
-    blocks = {s: -(-n // block_docs) for s, n in sizes.items()}
-    given = default_weights(sizes) if weights is None else {s: int(weights.get(s[1:] if s[0] == "=" else None, 1)) for s in sizes}
-    if any(w <= 0 for w in given.values()):
-        raise ValueError("weights must be positive")
-    n_buckets = max(1, sum(sizes.values()) // BUCKET_DOCS)
-
-    def schedule(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for _ in batches:
-            out: list[tuple[str, int, int]] = []
-            for slot, (s, b) in enumerate(interleaved(blocks, given)):
-                out.append((s, b, slot))
-                if len(out) == 50_000:
-                    yield pd.DataFrame(out, columns=["s", "block", "slot"])
-                    out = []
-            yield pd.DataFrame(out, columns=["s", "block", "slot"])
-
-    spark = docs.sparkSession
-    slots = spark.range(1, numPartitions=1).mapInPandas(schedule, "s string, block long, slot long")
-    order = F.xxhash64("doc_id", "s")
-    rows = docs.select(*names, key.alias("s")).withColumn("_h", order).withColumn("_b", F.pmod("_h", F.lit(n_buckets)))
-    per_bucket = written(rows.groupBy("s", "_b").agg(F.count(F.lit(1)).alias("n")), "mixsizes")
-    running = per_bucket.select("s", "_b", F.sum("n").over(Window.partitionBy("s").orderBy("_b").rowsBetween(Window.unboundedPreceding, -1)).alias("_base"))
-    within = Window.partitionBy("s", "_b").orderBy("_h", "doc_id")
-    index = F.coalesce("_base", F.lit(0)) + F.row_number().over(within) - 1
-    numbered = rows.join(running, ["s", "_b"]).withColumn("_i", index).withColumn("block", F.floor(F.col("_i") / block_docs))
-    return _positioned(numbered, slots, names, sizes, block_docs)
-
-
-def _positioned(numbered: DataFrame, slots: DataFrame, names: list[str], sizes: dict[str, int], block_docs: int) -> DataFrame:
-    """Joins slots; a slot's first position is the number of documents in the slots before."""
-    spark = numbered.sparkSession
-    full = spark.createDataFrame([(s, n) for s, n in sizes.items()], "s string, n long")
-    sized = slots.join(F.broadcast(full), "s").withColumn("docs", F.least(F.lit(block_docs), F.col("n") - F.col("block") * block_docs))
-    step = 4096
-    part = F.floor(F.col("slot") / step)
-    sized = written(sized.withColumn("part", part), "slots")
-    totals = sized.groupBy("part").agg(F.sum("docs").alias("t")).select("part", F.coalesce(F.sum("t").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("base"))
-    inner = Window.partitionBy("part").orderBy("slot").rowsBetween(Window.unboundedPreceding, -1)
-    begins = sized.join(totals, "part").select("s", "block", "slot", (F.col("base") + F.coalesce(F.sum("docs").over(inner), F.lit(0))).alias("begin"))
+    sizes = written(docs.groupBy(key.alias("s")).agg(F.count(F.lit(1)).alias("n")), "sources")
+    few = F.broadcast(sizes) if sizes.count() <= MOST_BROADCAST else sizes
+    n_buckets = F.greatest(F.lit(1), F.floor(F.col("n") / BUCKET_DOCS))
+    rows = docs.select(*names, key.alias("s"), F.xxhash64("doc_id", key).alias("_h")).join(few, "s").withColumn("_b", F.pmod("_h", n_buckets))
+    sized = written(rows.groupBy("s", "_b").agg(F.count(F.lit(1)).alias("m")), "mixsizes")
+    based = _with_base(sized, "s", "_b", "m", "_base")
+    index = F.col("_base") + F.row_number().over(Window.partitionBy("s", "_b").orderBy("_h", "doc_id")) - 1
+    numbered = rows.join(based.select("s", "_b", "_base"), ["s", "_b"]).withColumn("_i", index).withColumn("block", F.floor(F.col("_i") / block_docs))
+    plan = written(sizes.coalesce(1).mapInPandas(_scheduler(weights, block_docs), SLOTS), "schedule")
+    at = F.explode(F.sequence(F.lit(0).cast("long"), F.col("times") - 1))
+    slots = plan.repartition("s", "block").select("s", "block", "slot", "gap", "step", at.alias("i")).select(
+        "s", (F.col("block") + F.col("i") * F.col("step")).alias("block"), (F.col("slot") + F.col("i") * F.col("gap")).alias("slot")
+    )
+    full = slots.join(few, "s").withColumn("m", F.least(F.lit(block_docs), F.col("n") - F.col("block") * block_docs))
+    filled = written(full.select("s", "block", "slot", "m").withColumn("all", F.lit(0)), "slots")
+    begins = _with_base(filled, "all", "slot", "m", "_begin").select("s", "block", "slot", "_begin")
     placed = numbered.join(begins, ["s", "block"])
-    return placed.select(*names, "slot", "block", (F.col("begin") + F.pmod("_i", F.lit(block_docs))).alias("position"))
+    return placed.select(*names, "slot", "block", (F.col("_begin") + F.pmod("_i", F.lit(block_docs))).alias("position"))
+
+
+def _with_base(table: DataFrame, key: str, order: str, amount: str, name: str, step: int = 1024) -> DataFrame:
+    """``table`` with the sum of ``amount`` over the rows of the same key before it.
+
+    Sums are taken within steps of the order and over the steps' totals, so that no task sorts all rows of a key.
+    """
+    stepped = table.withColumn("_step", F.floor(F.col(order) / step))
+    before = Window.rowsBetween(Window.unboundedPreceding, -1)
+    totals = stepped.groupBy(key, "_step").agg(F.sum(amount).alias("_total"))
+    bases = totals.select(key, "_step", F.coalesce(F.sum("_total").over(before.partitionBy(key).orderBy("_step")), F.lit(0)).alias("_steps"))
+    inner = F.coalesce(F.sum(amount).over(before.partitionBy(key, "_step").orderBy(order)), F.lit(0))
+    return stepped.withColumn("_inner", inner).join(bases, [key, "_step"]).withColumn(name, F.col("_steps") + F.col("_inner")).drop("_step", "_inner", "_steps")
