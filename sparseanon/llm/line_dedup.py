@@ -15,8 +15,9 @@ from pyspark.sql import functions as F
 
 from .store import written
 
-MIN_SITES = 5
-MIN_CHARS = 20
+#: Sites that make a line boilerplate: of usual length, of under ``SHORT_CHARS`` characters, and of ``LONG_WORDS`` words or more.
+MIN_SITES, SHORT_SITES, LONG_SITES = 5, 10, 2
+SHORT_CHARS, LONG_WORDS = 20, 50
 LOG_K = 12
 #: Five standard errors of a sketch with 2**LOG_K registers.
 BAND = 5 * 1.04 / (1 << LOG_K // 2)
@@ -26,8 +27,18 @@ def _key(text: F.Column) -> list[F.Column]:
     return [F.xxhash64(text).alias("h1"), F.xxhash64(F.lit(1), text).alias("h2")]
 
 
-def _lines(docs: DataFrame, site: str, min_chars: int) -> DataFrame:
-    """Each line of some length: its key, its document's site and key, and its place."""
+def sites_needed(line: F.Column, min_sites: int) -> F.Column:
+    """On how many sites a line must stand: short ones on twice as many as usual ones, a passage of many words on two.
+
+    Words are counted as blanks and one more.
+    """
+    scaled = lambda sites: F.lit(max(1, -(-sites * min_sites // MIN_SITES)))
+    blanks = F.length(line) - F.length(F.replace(line, F.lit(" "), F.lit("")))
+    return F.when(F.length(line) < SHORT_CHARS, scaled(SHORT_SITES)).when(blanks >= LONG_WORDS - 1, scaled(LONG_SITES)).otherwise(F.lit(min_sites))
+
+
+def _lines(docs: DataFrame, site: str, min_sites: int) -> DataFrame:
+    """Each line with anything in it: its key and the sites it needs, its document's site and key, and its place."""
     return (
         docs.select(
             F.col("doc_id").alias("doc"),
@@ -37,51 +48,53 @@ def _lines(docs: DataFrame, site: str, min_chars: int) -> DataFrame:
             F.posexplode(F.split("text", "\n")).alias("at", "raw"),
         )
         .withColumn("line", F.trim("raw"))
-        .where(F.length("line") >= min_chars)
-        .select("doc", "text_key", F.when(F.col("sited"), F.col("site_key")).alias("site"), "at", *_key(F.col("line")))
+        .where(F.length("line") > 0)
+        .select("doc", "text_key", F.when(F.col("sited"), F.col("site_key")).alias("site"), "at", sites_needed(F.col("line"), min_sites).alias("need"), *_key(F.col("line")))
     )
 
 
-def boilerplate(docs: DataFrame, site: str = "source", min_sites: int = MIN_SITES, min_chars: int = MIN_CHARS) -> DataFrame:
-    """(h1, h2, first_doc) of the lines that stand on at least ``min_sites`` sites."""
-    lines = _lines(docs, site, min_chars)
+def boilerplate(docs: DataFrame, site: str = "source", min_sites: int = MIN_SITES) -> DataFrame:
+    """(h1, h2, first_doc) of the lines that stand on at least as many sites as they need."""
+    lines = _lines(docs, site, min_sites)
     proven = lines.groupBy("h1", "h2").agg(
-        F.count("site").alias("places"), F.min("site").alias("lo"), F.max("site").alias("hi"), F.min("doc").alias("first_doc")
+        F.count("site").alias("places"), F.min("site").alias("lo"), F.max("site").alias("hi"), F.min("doc").alias("first_doc"), F.min("need").alias("need")
     )
-    spread = written(proven.where((F.col("places") >= min_sites) & ((F.col("lo") < F.col("hi")) | F.lit(min_sites <= 1))).select("h1", "h2", "first_doc"), "spread")
+    spread = written(proven.where((F.col("places") >= F.col("need")) & ((F.col("lo") < F.col("hi")) | (F.col("need") <= 1))).select("h1", "h2", "first_doc", "need"), "spread")
     sketched = (
         lines.where("site is not null")
+        .drop("need")
         .join(spread, ["h1", "h2"])
         .groupBy("h1", "h2")
-        .agg(F.hll_sketch_agg("site", LOG_K).alias("sketch"), F.first("first_doc").alias("first_doc"))
-        .select("h1", "h2", "first_doc", F.hll_sketch_estimate("sketch").alias("sites"))
+        .agg(F.hll_sketch_agg("site", LOG_K).alias("sketch"), F.first("first_doc").alias("first_doc"), F.first("need").alias("need"))
+        .select("h1", "h2", "first_doc", "need", F.hll_sketch_estimate("sketch").alias("sites"))
     )
-    margin = max(1.0, BAND * min_sites)
-    sketched = written(sketched.where(F.col("sites") >= min_sites - margin), "sketched")
-    near = sketched.where(F.col("sites") <= min_sites + margin).select("h1", "h2", "first_doc")
+    margin = F.greatest(F.lit(1.0), F.lit(BAND) * F.col("need"))
+    sketched = written(sketched.where(F.col("sites") >= F.col("need") - margin), "sketched")
+    near = sketched.where(F.col("sites") <= F.col("need") + margin).select("h1", "h2", "first_doc", "need")
     exact = (
-        lines.join(near, ["h1", "h2"])
+        lines.drop("need")
+        .join(near, ["h1", "h2"])
         .groupBy("h1", "h2")
-        .agg(F.count_distinct("site").alias("n"), F.first("first_doc").alias("first_doc"))
-        .where(F.col("n") >= min_sites)
+        .agg(F.count_distinct("site").alias("n"), F.first("first_doc").alias("first_doc"), F.first("need").alias("need"))
+        .where(F.col("n") >= F.col("need"))
     )
-    sure = sketched.where(F.col("sites") > min_sites + margin)
+    sure = sketched.where(F.col("sites") > F.col("need") + margin)
     return written(sure.select("h1", "h2", "first_doc").union(exact.select("h1", "h2", "first_doc")), "boilerplate")
 
 
-def without_boilerplate(docs: DataFrame, site: str = "source", min_sites: int = MIN_SITES, min_chars: int = MIN_CHARS) -> DataFrame:
+def without_boilerplate(docs: DataFrame, site: str = "source", min_sites: int = MIN_SITES) -> DataFrame:
     """``docs`` with the boilerplate lines taken out of text, and n_removed (long).
 
     A line counts for a site if a document with that site holds it; null sites
-    don't count. Lines shorter than ``min_chars`` after trimming blanks stay.
+    don't count. How many sites make boilerplate depends on the line's length, see ``sites_needed``.
     The document with the smallest doc_id that holds a line keeps it, in all its
     places; a line whose documents all lack a doc_id is kept everywhere. Null
     texts stay null. Repeated rows are all returned, treated alike. Other columns
     pass through; columns named n_removed or like the working columns here are replaced.
     """
-    found = boilerplate(docs, site, min_sites, min_chars)
+    found = boilerplate(docs, site, min_sites)
     gone = (
-        _lines(docs, site, min_chars)
+        _lines(docs, site, min_sites)
         .join(found, ["h1", "h2"])
         .where(F.col("first_doc").isNotNull() & (F.col("doc").isNull() | (F.col("doc") > F.col("first_doc"))))
         .groupBy(F.coalesce("doc", F.lit(-1)).alias("_doc"), "text_key")

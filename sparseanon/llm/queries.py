@@ -60,7 +60,7 @@ def op7_host_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op8_shingle_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return shingle_join.near_duplicates(documents(spark, sf_dir))
+    return shingle_join.near_duplicates(documents(spark, sf_dir)).select("doc_id", "n_shingles", "component_id")
 
 
 def op9_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -97,8 +97,9 @@ flat AS (
   SELECT doc_id, source, i AS pos, lines[i] AS raw, trim(lines[i]) AS line
   FROM (SELECT doc_id, source, lines, unnest(range(1, len(lines) + 1)) AS i FROM parts)),
 wide AS (
-  SELECT line, min(doc_id) AS first_doc FROM flat WHERE length(line) >= {line_dedup.MIN_CHARS}
-  GROUP BY line HAVING count(DISTINCT source) >= {line_dedup.MIN_SITES}),
+  SELECT line, min(doc_id) AS first_doc FROM flat WHERE length(line) > 0
+  GROUP BY line HAVING count(DISTINCT source) >= CASE WHEN length(line) < {line_dedup.SHORT_CHARS} THEN {line_dedup.SHORT_SITES}
+    WHEN length(line) - length(replace(line, ' ', '')) >= {line_dedup.LONG_WORDS - 1} THEN {line_dedup.LONG_SITES} ELSE {line_dedup.MIN_SITES} END),
 gone AS (
   SELECT doc_id, list(pos) AS places FROM flat JOIN wide USING (line) WHERE doc_id > first_doc GROUP BY doc_id)
 SELECT p.doc_id,
