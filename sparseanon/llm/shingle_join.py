@@ -46,7 +46,7 @@ from pyspark.sql import types as T
 
 from . import bytescan
 from .components import components
-from .store import bounded_batches, buckets_for, dropped, planned_bytes, written
+from .store import bounded_batches, buckets_for, dropped, giving_back, planned_bytes, written
 
 WORDS = 5
 SPACES = b" \t\n\v\f\r"
@@ -55,8 +55,8 @@ LOW_HALF = np.uint64(1 << 63)
 SLICE_BYTES, SLICE_SHINGLES = 8 << 20, 1 << 20
 #: Shingles and documents that a task holds before it deals them out.
 HELD_SHINGLES, HELD_DOCS = 400_000, 60_000
-#: Nodes up to this number (40 bytes each) are broadcast to pick their texts; more are joined by shuffle.
-MOST_BROADCAST = 2_000_000
+#: Nodes or rows up to this number (40 bytes each, about 100 as a hash table) are broadcast to pick their texts; more are joined by shuffle.
+MOST_BROADCAST = 1_000_000
 #: Weights of a probe against a merge step in DivideSkip's rule for the number of long lists: where lists
 #: stand for one member, and where they are merged with all.
 PROBE_WEIGHT, WHOLE_PROBE_WEIGHT = 0.1, 0.01
@@ -141,7 +141,7 @@ def _groups(sorted_keys: np.ndarray) -> np.ndarray:
     return np.concatenate([[0], np.flatnonzero(sorted_keys[1:] != sorted_keys[:-1]) + 1, [len(sorted_keys)]])
 
 
-FIRST = "kind string, doc_id long, n_shingles long, n_low long, sig_a long, sig_b long, block long, place int, bucket int, owners binary, hashes binary"
+FIRST = "kind string, doc_id long, text_key long, n_shingles long, n_low long, sig_a long, sig_b long, block long, place int, bucket int, owners binary, hashes binary"
 
 
 def _first_pass(n_buckets: int):
@@ -197,7 +197,7 @@ def _first_pass(n_buckets: int):
             if rows:
                 names = ("n_shingles", "n_low", "sig_a", "sig_b", "block", "place")
                 columns = {k: pa.array(v, pa.int64()) for k, v in zip(names, zip(*rows, strict=True), strict=True)}
-                yield batch_of(len(rows), columns | {"kind": pa.array(["set"] * len(rows)), "doc_id": ids})
+                yield batch_of(len(rows), columns | {"kind": pa.array(["set"] * len(rows)), "doc_id": ids, "text_key": batch.column(2)})
         if held:
             yield dealt(held, block)
 
@@ -229,12 +229,12 @@ def _per_document(table: pa.Table) -> pa.Table:
 def possible(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     """(sets, left): a row for each document with its set's name, and the nodes that may have a partner.
 
-    ``sets``: doc_id, n_shingles, sig_a, sig_b; ``left``: node, doc_id (its smallest), sig_a, sig_b, n.
+    ``sets``: doc_id, text_key, n_shingles, sig_a, sig_b; ``left``: node, doc_id (its smallest), sig_a, sig_b, n.
     """
     n_buckets = buckets_for(max(planned_bytes(docs), 1), SLICE_BYTES)
-    rows = bounded_batches(docs).select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    first = written(rows.mapInArrow(_first_pass(n_buckets), FIRST), "shingles", by="kind")
-    sets = written(first.where("kind = 'set'").select("doc_id", "n_shingles", "n_low", "sig_a", "sig_b", "block", "place"), "names")
+    rows = bounded_batches(docs).select(F.col("doc_id").cast("long").alias("doc_id"), "text", text_key(F.col("text")).alias("text_key"))
+    first = written(rows.mapInArrow(giving_back(_first_pass(n_buckets)), FIRST), "shingles", by="kind")
+    sets = written(first.where("kind = 'set'").select("doc_id", "text_key", "n_shingles", "n_low", "sig_a", "sig_b", "block", "place"), "names")
     shared = (
         first.where("kind = 'list'")
         .select("bucket", "block", "owners", "hashes")
@@ -253,7 +253,7 @@ def possible(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     )
     left = written(left, "left")
     dropped(first)
-    return sets.select("doc_id", "n_shingles", "sig_a", "sig_b"), left
+    return sets.select("doc_id", "text_key", "n_shingles", "sig_a", "sig_b"), left
 
 
 DEALT = "bucket int, nodes binary, ns binary, sizes binary, hashes binary"
@@ -382,7 +382,7 @@ def candidate_sets(docs: DataFrame, left: DataFrame) -> tuple[DataFrame, int]:
     if size["nodes"] <= MOST_BROADCAST:
         wanted = F.broadcast(wanted)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(wanted, "doc_id").select("node", "n", "sig_a", "sig_b", "text")
-    told = texts.mapInArrow(_dealer(n_buckets), DEALT).groupBy("bucket").applyInArrow(_teller(n_buckets), TOLD)
+    told = texts.mapInArrow(giving_back(_dealer(n_buckets)), DEALT).groupBy("bucket").applyInArrow(_teller(n_buckets), TOLD)
     return written(told.groupBy("part").applyInArrow(_divided, SETS), "sets"), n_buckets
 
 
@@ -549,23 +549,50 @@ def links_of(sets: DataFrame, n_buckets: int) -> DataFrame:
 
 
 def near_duplicates(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles and component_id of every row of ``docs`` (doc_id, text).
+    """doc_id, n_shingles, component_id, text_key and class_key of every row of ``docs`` (doc_id, text).
 
     Null, empty and blank texts have no shingles and link with nothing. A text of
     one to four words is one shingle. A row without a doc_id gets its n_shingles,
     takes no part in links and has a null component_id. Repeated rows are all
     returned. Rows of one doc_id with different texts are different documents:
-    each has the class of its text. Other columns are ignored.
+    each has the class of its text, and ``text_key`` (xxhash64 of the text, null as empty)
+    tells them apart; ``class_key`` is the class itself, as two classes can have the same smallest
+    doc_id. Other columns are ignored.
     """
     sets, left = possible(docs)
     label = components(links_of(*candidate_sets(docs, left)))
     named = left.join(label, "node").select("sig_a", "sig_b", "doc_id", "component")
     smallest = named.groupBy("component").agg(F.min("doc_id").alias("smallest"))
-    of_set = written(named.join(smallest, "component").select("sig_a", "sig_b", "smallest"), "classes")
+    of_set = written(named.join(smallest, "component").select("sig_a", "sig_b", "component", "smallest"), "classes")
     own = sets.where("doc_id is not null and n_shingles > 0").groupBy("sig_a", "sig_b").agg(F.min("doc_id").alias("own"))
-    classed = own.join(of_set, ["sig_a", "sig_b"], "left").select("sig_a", "sig_b", F.coalesce("smallest", "own").alias("component"))
+    # written, so that the join below deals both sides anew and can split a set that many rows have
+    classed = written(own.join(of_set, ["sig_a", "sig_b"], "left").select("sig_a", "sig_b", "component", F.coalesce("smallest", "own").alias("smallest")), "classed")
+    belongs = F.col("doc_id").isNotNull() & (F.col("n_shingles") > 0)
     return sets.join(classed, ["sig_a", "sig_b"], "left").select(
         "doc_id",
         "n_shingles",
-        F.when(F.col("doc_id").isNotNull() & (F.col("n_shingles") > 0), F.col("component")).otherwise(F.col("doc_id")).alias("component_id"),
+        F.when(belongs, F.col("smallest")).otherwise(F.col("doc_id")).alias("component_id"),
+        "text_key",
+        F.struct(F.coalesce("component", "sig_a").alias("a"), F.when(F.col("component").isNull(), F.col("sig_b")).alias("b")).alias("class_key"),
     )
+
+
+def text_key(text: F.Column) -> F.Column:
+    return F.xxhash64(F.coalesce(text, F.lit("")))
+
+
+def one_of_each(docs: DataFrame) -> DataFrame:
+    """``docs`` with one row of each class: that with the smallest doc_id, and of its texts that with the smallest key.
+
+    Rows that belong to no class (no doc_id, no words) all stay. Of repeated rows one stays.
+    """
+    rows = written(near_duplicates(docs).where("doc_id is not null and n_shingles > 0").select("class_key", "doc_id", "text_key"), "rows")
+    first = rows.groupBy("class_key").agg(F.min(F.struct("doc_id", "text_key")).alias("k")).select("k.doc_id", "k.text_key")
+    placed = rows.groupBy("doc_id", "text_key").agg(F.count(F.lit(1)).alias("n")).join(first.withColumn("stays", F.lit(True)), ["doc_id", "text_key"], "left")
+    odd = written(placed.where("stays is null or n > 1").select(F.col("doc_id").alias("_id"), F.col("text_key").alias("_key"), F.coalesce("stays", F.lit(False)).alias("_stays")), "odd")
+    odd = F.broadcast(odd) if odd.count() <= MOST_BROADCAST else odd
+    same = (F.col("doc_id").cast("long") == F.col("_id")) & (text_key(F.col("text")) == F.col("_key"))
+    marked = docs.join(odd, same, "left")
+    lone = marked.where("_id is null").select(*docs.columns)
+    repeated = marked.where("_stays").dropDuplicates(["_id", "_key"]).select(*docs.columns)
+    return lone.unionByName(repeated)
