@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
 from sparseanon.llm import (
-    host_quality, language_id, license_scan, line_dedup, packing, queries, shingle_join, source_mixing, syncmers, token_counts, toxicity,
+    host_quality, language_id, license_scan, line_dedup, packing, queries, segments, shingle_join, source_mixing, syncmers, token_counts, toxicity,
 )
 from sparseanon.llm.words import Pieces, sentence_pieces
 
@@ -63,11 +63,15 @@ def test_empty_table(spark, docs_of):
 
 
 def test_lines_around_the_threshold(docs_of):
-    line, rare = "this line stands on many sites", "this line stands on too few sites"
-    rows = [(i, f"own {i}\n{line}\n{rare if i < 4 else 'x'}", "en", f"s{i}") for i in range(5)]
-    got = {r["doc_id"]: r["text"] for r in line_dedup.without_boilerplate(docs_of(rows)).collect()}
+    line, rare, short, passage = "this line stands on many sites", "this line stands on too few sites", "menu", " ".join(f"w{k}" for k in range(50))
+    rows = [(i, f"own {i}\n{line}\n{rare if i < 4 else 'x'}\n{short}\n{passage if i < 2 else 'y'}", "en", f"s{i}") for i in range(5)]
+    rows += [(10 + i, f"{short}\nown {10 + i}\nnav", "en", f"s{10 + i}") for i in range(5)]
+    got = {r["doc_id"]: r["text"].split("\n") for r in line_dedup.without_boilerplate(docs_of(rows)).collect()}
     assert line in got[0] and all(line not in got[i] for i in range(1, 5))
     assert all(rare in got[i] for i in range(4))
+    assert short in got[0] and all(short not in x for i, x in got.items() if i)  # ten sites
+    assert all("nav" in got[10 + i] for i in range(5))  # short, on five
+    assert passage in got[0] and passage not in got[1]
 
 
 # ---- mixing
@@ -109,7 +113,7 @@ def best_cut(word, pieces, score):
     s = b" " + word
     best = [(0.0, 0)] + [(-math.inf, 0)] * len(s)
     for j in range(1, len(s) + 1):
-        for i in range(max(0, j - token_counts.LONGEST_PIECE), j):
+        for i in range(j):
             k = pieces.get(s[i:j])
             if k is not None:
                 v, n = best[i][0] + score[k], best[i][1] + 1
@@ -119,10 +123,10 @@ def best_cut(word, pieces, score):
 
 
 def test_token_counts_equal_plain_dynamic_programming(docs_of):
-    tool = Pieces([p for p in sentence_pieces(PIECES) if len(p) <= token_counts.LONGEST_PIECE])
+    tool = Pieces(sentence_pieces(PIECES))
     pieces = {p: i for i, p in enumerate(tool.pieces)}
     score = token_counts.log_ranks(len(tool.pieces))
-    rows = [(0, "the then thermal thermometer the", "en", "a"), (1, "größe naïve 中文 zzzqqq  the\nend", "de", "a"), (2, "", "en", "a")]
+    rows = [(0, "the then thermal thermometer the", "en", "a"), (1, "größe naïve 中文 zzzqqq  the\nend", "de", "a"), (2, "", "en", "a"), (3, "abcde中" * 70, "en", "a")]
     got = {r["doc_id"]: r for r in token_counts.token_counts(docs_of(rows), PIECES).collect()}
     for i, t, _, _ in rows:
         want = [best_cut(w, pieces, score) for w in re.findall(rb"[^ \t\n\v\f\r]+", t.encode())]
@@ -150,6 +154,49 @@ def test_toxicity_learns_and_holds_out(spark, docs_of):
     assert sum(r["predicted"] == truth[r["doc_id"]] for r in held) >= 0.97 * len(held)
 
 
+def test_toxicity_equals_brute_force(spark, docs_of, monkeypatch):
+    """Features, ratios and scores by their definitions, over strings."""
+    rng = random.Random(2)
+    rows, truth = [], {}
+    for i in range(300):
+        truth[i] = int(rng.random() < 0.3)
+        words = [rng.choice(["größe", "haus", "Baum", "weg", "中文", "tag"]) for _ in range(12)]
+        words[3] = rng.choice(["mist", "übel"]) if truth[i] and rng.random() < 0.9 else "gut"
+        rows.append((i, " ".join(words) + rng.choice(["", "!", "  2x"]), "de", "a"))
+    rows += [(300, None, "de", "a"), (301, "", "de", "a")]
+    made = {}
+    plain_learn = toxicity.learn
+    monkeypatch.setattr(toxicity, "learn", lambda labelled: made.setdefault("model", plain_learn(labelled)))
+    got = {r["doc_id"]: r for r in toxicity.toxicity_scores(docs_of(rows), spark.createDataFrame(list(truth.items()), "doc_id long, toxic int")).collect()}
+    code, weight, bias = made["model"]
+
+    def grams(t):
+        folded = "".join(c if "a" <= c <= "z" or ord(c) > 127 else " " for c in (t or "").lower())
+        return {folded[i : i + n] for n in toxicity.GRAMS for i in range(len(folded) - n + 1)}
+
+    def code_of(g):
+        x = 0
+        for c in g:
+            x = (x * 0x9E3779B97F4A7C15 + ord(c)) % (1 << 64)
+        x = np.array([(x + len(g) * 0xD6E8FEB86659FD93) % (1 << 64)], np.uint64)
+        return int(toxicity.bytescan.mix64(x)[0] >> np.uint64(64 - toxicity.BITS))
+
+    learning = [r for r in rows if r[0] in truth and zlib.crc32(str(r[0]).encode()) % 4 != 2]
+    n = collections.Counter(truth[r[0]] for r in learning)
+    held = {k: collections.Counter(g for r in learning if truth[r[0]] == k for g in {code_of(g) for g in grams(r[1])}) for k in (0, 1)}
+    want = set()
+    for g in {*held[0], *held[1]}:
+        p = [(held[k][g] + 0.5) / (n[k] + 1.0) for k in (0, 1)]
+        pooled = (held[0][g] + held[1][g] + 1.0) / (n[0] + n[1] + 2.0)
+        if abs(p[1] - p[0]) / math.sqrt(pooled * (1 - pooled) * (1 / n[0] + 1 / n[1])) >= toxicity.LEAST_Z:
+            want.add(g)
+    assert set(code.tolist()) == want and want
+    value = dict(zip(code.tolist(), weight.tolist(), strict=True))
+    for i, t, _, _ in rows:
+        margin = bias + sum(value.get(g, 0.0) for g in {code_of(g) for g in grams(t)})
+        assert abs(got[i]["score"] - 1 / (1 + math.exp(-margin))) < 1e-5, i
+
+
 # ---- licenses
 
 
@@ -208,15 +255,79 @@ def test_edited_texts_and_next_documents(spark, tiny):
 
 def test_syncmers_are_context_free(spark, docs_of):
     rng = random.Random(3)
-    middle = text_of(rng, 40)
-    rows = [(1, f"{text_of(rng, 10)} {middle} {text_of(rng, 9)}", "en", "a"), (2, f"{text_of(rng, 23)} {middle}", "en", "a")]
+    middle, head = text_of(rng, 60), text_of(rng, 10)
+    other = text_of(rng, 23)
+    rows = [(1, f"{head} {middle} {text_of(rng, 9)}", "en", "a"), (2, f"{other} {middle}", "en", "a")]
     at = {(r["doc_id"], r["at"]): r["hash"] for r in syncmers.anchors(docs_of(rows)).collect()}
-    one = {k - 10: h for (i, k), h in at.items() if i == 1 and 10 <= k <= 45}
-    two = {k - 23: h for (i, k), h in at.items() if i == 2 and 23 <= k <= 58}
+    inside = range(len(middle) - syncmers.K)
+    one = {k - len(head) - 1: h for (i, k), h in at.items() if i == 1 and k - len(head) - 1 in inside}
+    two = {k - len(other) - 1: h for (i, k), h in at.items() if i == 2 and k - len(other) - 1 in inside}
     assert one == two and one
     a = syncmers.anchors(docs_of(rows[:1]))
     runs = syncmers.matched_runs(a, syncmers.anchors(docs_of(rows[1:]))).orderBy(F.desc("n")).first()
-    assert runs["shift"] == 13
+    assert runs["shift"] == len(other) - len(head)
+
+
+def hashed(spark, strings):
+    """Spark's hash of the bytes that stand for strings of code points, four each."""
+    rows = spark.createDataFrame([(i, bytearray(x.encode("utf-32-be"))) for i, x in enumerate(strings)], "i int, x binary")
+    return [r["h"] for r in rows.select("i", F.xxhash64("x").alias("h")).orderBy("i").collect()]
+
+
+def plain_numbers(spark, text):
+    """The fingerprint by its definition, a k-mer at a time."""
+    low = text.translate({c: c + 32 for c in range(65, 91)})
+    n = len(low)
+    inner = hashed(spark, [low[i : i + syncmers.S] for i in range(n - syncmers.S + 1)]) if n >= syncmers.S else []
+    at = []
+    for i in range(n - syncmers.K + 1):
+        w = inner[i : i + syncmers.INNER]
+        if min(w) in (w[0], w[-1]):
+            at.append(i)
+    if not at:
+        if not text:
+            return ""
+        h = spark.createDataFrame([(low,)], "x string").select(F.xxhash64("x")).first()[0]
+        return f"{(h % (1 << 64)) >> 32:08X}"
+    kmers = hashed(spark, [low[i : i + syncmers.K] for i in at])
+    gaps = [*(y - x for x, y in zip(at, at[1:])), 0]
+    pairs = spark.createDataFrame([(k, h, g) for k, (h, g) in enumerate(zip(kmers, gaps, strict=True))], "k int, h long, g int")
+    return "".join(f"{(r[0] % (1 << 64)) >> 32:08X}" for r in pairs.orderBy("k").select(F.xxhash64("h", "g")).collect())
+
+
+def alike(a, b):
+    x, y = ({t[i : i + 8] for i in range(0, len(t), 8)} for t in (a, b))
+    return len(x & y) / len(x | y) if x | y else 1.0
+
+
+def test_fingerprints_equal_brute_force(spark, docs_of, monkeypatch):
+    rng = random.Random(5)
+    texts = [text_of(rng, n) for n in (60, 3, 1, 8, 25)] + ["", None, " \n\t ", "中文字符😀" * 30, "Aa" * 40, "x", "word one two three four five"]
+    texts += [texts[0], texts[0][:150] + "!" + texts[0][150:]]
+    rows = [(i, t, "en", "a") for i, t in enumerate(texts)]
+    whole = {r["doc_id"]: r for r in syncmers.fingerprints(docs_of(rows)).collect()}
+    monkeypatch.setattr(syncmers, "BLOCK", 40)  # long texts in blocks give the same
+    got = {r["doc_id"]: r for r in syncmers.fingerprints(docs_of(rows)).collect()}
+    assert got == whole
+    prints = [plain_numbers(spark, t or "") for t in texts]
+    for i, t in enumerate(texts):
+        t, following = t or "", texts[(i + 1) % len(texts)] or ""
+        half = len(t) // 2
+        changed = plain_numbers(spark, t[: len(t) - half] + following[:half])
+        r = got[i]
+        assert (r["fingerprint"], r["edited_fingerprint"]) == (prints[i], changed), i
+        assert abs(r["near_edited"] - alike(prints[i], changed)) < 1e-9 and abs(r["near_next"] - alike(prints[i], prints[(i + 1) % len(texts)])) < 1e-9
+    assert prints[11] != "" and got[10]["near_next"] == 0.0 and got[5]["near_next"] == 1.0  # two empty texts
+
+
+def test_next_rows_with_equal_and_null_ids(spark, docs_of, monkeypatch):
+    monkeypatch.setattr(syncmers, "BUCKET_BYTES", 64)
+    rows = [(None, f"null {i}", "en", "a") for i in range(60)] + [(7, f"seven {i % 50}", "en", "a") for i in range(80)] + [(100 + i, f"t {i}", "en", "a") for i in range(60)]
+    got = syncmers.next_rows(docs_of(rows), lambda text: syncmers.anchors_of(syncmers.code_points(text))).collect()
+    assert collections.Counter((r["doc_id"], r["text"]) for r in got) == collections.Counter((r[0], r[1]) for r in rows)
+    ordered = docs_of(rows).select(F.col("doc_id"), "text", F.shiftrightunsigned(F.xxhash64("text"), 1).alias("h")).orderBy(F.col("doc_id").asc_nulls_first(), "h", "text").collect()
+    want = collections.Counter((a["doc_id"], a["text"], b["text"]) for a, b in zip(ordered, [*ordered[1:], ordered[0]], strict=True))
+    assert collections.Counter((r["doc_id"], r["text"], r["next_text"]) for r in got) == want
 
 
 # ---- quality
@@ -297,6 +408,35 @@ def test_join_equals_all_pairs(docs_of, seed):
     assert got == plain_components(rows)
 
 
+def test_join_over_classes(docs_of):
+    """Groups of copies that share a long passage and hardly miss the threshold, so that the last merges are needed."""
+    rng = random.Random(9)
+    core = [f"c{k}" for k in range(150)]
+    rows = []
+    for _ in range(90):
+        w = list(core)
+        for _ in range(rng.randint(2, 9)):
+            w[rng.randrange(len(w))] = f"e{rng.randint(0, 40)}"
+        rows.append((len(rows) + 1, " ".join(w)))
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in shingle_join.near_duplicates(docs_of([(i, t, "en", "s") for i, t in rows])).collect()}
+    assert got == plain_components(rows)
+
+
+def test_heap_merge_counts_members():
+    lists = [np.array(x) for x in ([1, 3, 5], [1, 2, 5], [5], [])]
+    assert shingle_join.merged(lists, lambda _: 2) == [1, 5] and shingle_join.merged(lists, lambda m: 3 if m == 5 else 9) == [5]
+    assert shingle_join.merged([], lambda _: 1) == []
+
+
+def test_one_of_each_with_repeated_ids(docs_of):
+    base = [f"w{k}" for k in range(80)]
+    near = " ".join([*base[:40], "x", *base[41:]])
+    rows = [(7, " ".join(base), "en", "a"), (3, near, "en", "a"), (3, "another text of its own here now", "en", "a"), (9, near, "en", "b"), (9, near, "en", "b")]
+    rows += [(5, "repeated row with some words", "en", "a")] * 3 + [(None, near, "en", "a"), (8, "", "en", "a"), (8, None, "en", "a")]
+    kept = collections.Counter((r["doc_id"], r["text"]) for r in shingle_join.one_of_each(docs_of(rows)).collect())
+    assert kept == {(3, near): 1, (3, rows[2][1]): 1, (5, rows[5][1]): 1, (None, near): 1, (8, ""): 1, (8, None): 1}
+
+
 # ---- packing
 
 
@@ -341,6 +481,21 @@ def test_packed_documents_round_trip(spark, tiny):
     assert len(by_seq) <= 1.1 * total / 1024 + 1
 
 
+def test_packing_follows_places_and_bounds_parts(spark, docs_of, monkeypatch):
+    monkeypatch.setattr(packing, "PART_PIECES", 64)
+    monkeypatch.setattr(packing, "POOL_PIECES", 128)
+    rng = random.Random(4)
+    rows = [(None if i % 3 else 5, text_of(rng, rng.randint(1, 900)) if i % 4 else "same text", "en", "a") for i in range(600)]
+    docs = docs_of(rows).coalesce(1).withColumn("p", F.monotonically_increasing_id())
+    got = packing.packed_documents(docs, RANKS, JSON, place=F.col("p")).collect()
+    fill = collections.Counter()
+    for r in got:
+        fill[r["sequence_id"]] += r["length"]
+    assert max(fill.values()) <= 1024
+    total = sum(fill.values())
+    assert len(fill) <= 1.06 * packing.lower_bound(np.array([r["length"] for r in got]), 1024) + 2 and len(fill) * 1024 >= total
+
+
 # ---- language
 
 
@@ -352,6 +507,38 @@ def test_forward_sums_all_segmentations():
     assert abs(got - (0.3 * 0.1 + 0.15 * 0.2 + 0.15 * 0.25 * 0.1)) < 1e-6
 
 
+def test_all_segmentations_of_long_runs(monkeypatch):
+    """Sums and expected counts by plain recursion, also where a word is longer than products can tell."""
+    rng = random.Random(1)
+    pieces = Pieces([b"ab", b"abc", b"bc", b"a", b"cab", b"bb", b" a", b" ab", b"ccc", b"abcabc"])
+    prob = np.random.default_rng(0).random((len(pieces.pieces), 2))
+    prob /= prob.sum(axis=0)
+    number = {p: i for i, p in enumerate(pieces.pieces)}
+    words = [bytes(rng.choice(b"abc ") for _ in range(rng.randint(1, 60))) for _ in range(100)] + [b"abc" * 3000]
+    raw, bounds = np.frombuffer(b"".join(words), np.uint8), np.concatenate([[0], np.cumsum([len(w) for w in words])])
+
+    def plain(w):
+        sums = [np.zeros(2)]
+        for j in range(1, len(w) + 1):
+            terms = [sums[i] + np.log(prob[number[w[i:j]]]) for i in range(max(0, j - 6), j) if w[i:j] in number]
+            sums.append(np.logaddexp.reduce(terms))
+        return sums[-1]
+
+    want = np.array([plain(w) for w in words])
+    counts = []
+    for limit in (segments.plain_length, lambda p: 3):
+        monkeypatch.setattr(segments, "plain_length", limit)
+        assert np.allclose(segments.log_sums(pieces, prob, raw, bounds), want)
+        counts.append(segments.expected_counts(pieces, prob[:, 0], raw, bounds, np.ones((len(words), 1))))
+    assert np.allclose(*counts)
+    lengths = np.array([len(p) for p in pieces.pieces])
+    assert abs((counts[0][:, 0] * lengths).sum() - len(raw)) < 1e-3  # every byte is covered once
+
+
+def test_whole_vocabulary_is_used():
+    assert len(language_id.vocabulary(PIECES).pieces) >= len(sentence_pieces(PIECES))
+
+
 def test_languages_held_out(spark, tiny):
     docs = queries.documents(spark, tiny)
     got = language_id.predicted_languages(docs, PIECES).join(docs.select("doc_id", "lang"), "doc_id").where("held_out").collect()
