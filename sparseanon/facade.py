@@ -6,10 +6,11 @@ import time
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from .model import BasketSet
 from .operators import band, group, nearest, order, split
-from .operators.publish import publish
+from .operators.publish import publish, publish_generalized
 from .store import written
 
 METHODS = ("gray", "band", "given", "random", "nn_exact", "nn_lsh", "split_permute", "split_generalize", "deal_permute", "single_group")
@@ -29,19 +30,22 @@ def anonymize(bs: BasketSet, p: int, method: str = "gray", **options) -> Publica
 
     ``options`` go to the method: item_order and seed for orders, alpha, mode,
     block_rows, on_reject and scan for the window pass, width, tables, seed,
-    seed_order and batch for neighbours, score for splits, root and degree_mode for the band.
+    seed_order, on_reject and batch for neighbours, score for splits, root and degree_mode for the band.
+    With ``split_generalize`` the ordinary items are published generalized:
+    ``pub_qid`` has (group_id, item, state, group_size) instead of rows.
     """
     baskets, seconds, work = written(bs.baskets, "in"), {}, {}
     began = time.time()
-    window = {k: options.pop(k) for k in ("alpha", "mode", "block_rows", "on_reject", "scan", "pool_residual") if k in options}
     if method in ("gray", "band", "given", "random"):
-        ranked = order.re_ranked(baskets, bs.items, options.pop("item_order", "support_desc"), options.get("seed", 0))
+        window = {k: options.pop(k) for k in ("alpha", "mode", "block_rows", "on_reject", "scan", "pool_residual") if k in options}
+        seed = options.get("seed", 0) if method == "random" else options.pop("seed", 0)
+        ranked = order.re_ranked(baskets, bs.items, options.pop("item_order", "support_desc"), seed)
         made = {"gray": order.order_gray, "band": band.order_band, "given": order.order_given, "random": order.order_random}[method]
         ordered = written(made(ranked, **options), "ordered")
         seconds["order"] = time.time() - began
         assignment = group.group_window(ordered, p, **window)
     elif method == "nn_exact":
-        assignment = nearest.nn_exact(baskets, p, **options)
+        assignment, work = nearest.nn_exact(baskets, p, **options)
     elif method == "nn_lsh":
         n_items = bs.items.where("not is_sensitive").count()
         assignment, work = nearest.nn_lsh(baskets, p, n_items, **options)
@@ -56,4 +60,6 @@ def anonymize(bs: BasketSet, p: int, method: str = "gray", **options) -> Publica
     assignment = written(assignment, "assignment")
     seconds["group"] = time.time() - began - seconds.get("order", 0.0)
     pub_qid, pub_sens = publish(baskets, assignment)
+    if method == "split_generalize":
+        pub_qid = publish_generalized(baskets, assignment).select("group_id", "item", "state", F.col("n").alias("group_size"))
     return Publication(assignment, pub_qid, pub_sens, seconds, work)

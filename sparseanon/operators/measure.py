@@ -8,6 +8,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ..store import written
+
 
 def group_degree(pub_sens: DataFrame) -> DataFrame:
     """(group_id, degree): group size over the frequency of its most frequent sensitive item; null without any."""
@@ -113,25 +115,24 @@ def reidentified(cells: DataFrame, ks: tuple[int, ...] = (1, 2, 3, 4), seed: int
     """(k, n_tested, n_unique, pct): baskets that alone hold k of their items, drawn by seeded hash.
 
     Baskets with under k items are left out, or tested with all they have
-    (``short="use_all"``). A basket's draw for k holds that for k-1. Candidates
-    are followed from the rarest drawn item: its list joins the others' cells.
+    (``short="use_all"``). A basket's draw for k holds that for k-1. Equal draws
+    are one search, over the distinct baskets that hold the draw's rarest item.
     """
     key = F.md5(F.concat(F.lit(f"{seed}:"), F.col("tid").cast("string"), F.lit(":"), F.col("item")))
-    place = F.row_number().over(Window.partitionBy("tid").orderBy(key, "item"))
-    drawn = cells.withColumn("j", place).where(F.col("j") <= max(ks))
-    size = drawn.groupBy("tid").agg(F.max("j").alias("size"))
-    drawn = drawn.join(size, "tid")
+    placed = cells.groupBy("tid").agg(F.sort_array(F.collect_list(F.struct(key.alias("key"), "item"))).alias("d"))
+    rows = written(placed.select(F.slice(F.transform("d", lambda x: x["item"]), 1, max(ks)).alias("drawn"), F.sort_array(F.transform("d", lambda x: x["item"])).alias("held")), "drawn")
+    contents = rows.groupBy("held").agg(F.count(F.lit(1)).alias("times"))
+    listed = written(contents.select(F.explode("held").alias("item"), "held", "times"), "listed")
+    support = written(listed.groupBy("item").agg(F.count(F.lit(1)).alias("support")), "support")
     out = []
-    support = cells.groupBy("item").agg(F.count(F.lit(1)).alias("support"))
     for k in ks:
-        mine = drawn.where((F.col("j") <= k) & ((F.col("size") >= k) if short == "exclude" else F.lit(True)))
-        wanted = mine.join(support, "item").withColumn("order", F.row_number().over(Window.partitionBy("tid").orderBy("support", "item"))).withColumn("need", F.count(F.lit(1)).over(Window.partitionBy("tid")))
-        rarest = wanted.where("order = 1").select(F.col("tid").alias("who"), "item", "need")
-        cand = rarest.join(cells, "item").select("who", F.col("tid").alias("other"), "need")
-        rest = wanted.where("order > 1").select(F.col("tid").alias("who"), "item")
-        holds = cand.join(rest, "who").join(cells.select(F.col("tid").alias("other"), "item"), ["other", "item"]).groupBy("who", "other").agg((F.count(F.lit(1)) + 1).alias("held"))
-        full = cand.join(holds, ["who", "other"], "left").where(F.coalesce("held", F.lit(1)) == F.col("need"))
-        alone = full.groupBy("who").agg(F.count(F.lit(1)).alias("c")).agg(F.count(F.lit(1)).alias("n_tested"), F.coalesce(F.sum((F.col("c") == 1).cast("long")), F.lit(0)).alias("n_unique"))
+        tested = rows if short == "use_all" else rows.where(F.size("drawn") >= k)
+        asked = tested.groupBy(F.sort_array(F.slice("drawn", 1, k)).alias("draw")).agg(F.count(F.lit(1)).alias("n"))
+        rarest = asked.select("draw", "n", F.explode("draw").alias("item")).join(support, "item").groupBy("draw", "n").agg(F.min_by("item", F.struct("support", "item")).alias("item"))
+        holds = rarest.join(listed, "item").where(F.size(F.array_except("draw", "held")) == 0)
+        alone = holds.groupBy("draw", "n").agg(F.sum("times").alias("c")).agg(
+            F.coalesce(F.sum("n"), F.lit(0)).alias("n_tested"), F.coalesce(F.sum(F.when(F.col("c") == 1, F.col("n")).otherwise(0)), F.lit(0)).alias("n_unique")
+        )
         out.append(alone.select(F.lit(k).alias("k"), "n_tested", "n_unique", F.round(100 * F.col("n_unique") / F.col("n_tested"), 6).alias("pct")))
     return reduce(DataFrame.unionByName, out)
 
@@ -168,39 +169,29 @@ def cluster_accuracy(baskets: DataFrame, assignment: DataFrame | None, n_items:
     """(cosine): mean similarity of the original baskets to the centre of the cluster that their published row is in.
 
     A published row has its ordinary items' bits and, for each sensitive item, its group's share of it.
-    Without an assignment the original rows are clustered.
+    Without an assignment the original rows are clustered. Baskets without items are left out.
     """
     from pyspark.ml.clustering import KMeans
-    from pyspark.ml.functions import vector_to_array
-    from pyspark.ml.linalg import SparseVector, VectorUDT
-
-    places = {s: n_items + i for i, s in enumerate(sensitive)}
-    width = n_items + len(sensitive)
-
-    @F.udf(VectorUDT())
-    def vector(qid: list, ids: list, shares: list) -> SparseVector:
-        return SparseVector(width, {**{r - 1: 1.0 for r in qid}, **{places[s]: float(x) for s, x in zip(ids, shares, strict=True) if s in places}})
+    from pyspark.ml.feature import CountVectorizerModel, VectorAssembler
 
-    ones = F.transform("sens", lambda _: F.lit(1.0))
-    raw = baskets.where(F.size("qid") + F.size("sens") > 0).select("tid", "qid", vector("qid", "sens", ones).alias("raw"))
+    bits = CountVectorizerModel.from_vocabulary([str(i) for i in range(1, n_items + 1)], inputCol="ranks", outputCol="ordinary", binary=True) if n_items else None
+    own = baskets.where(F.size("qid") + F.size("sens") > 0)
     if assignment is None:
-        rows = raw.withColumn("features", F.col("raw"))
+        rows = own.select("*", *[F.array_contains("sens", s).cast("double").alias(f"share_{s}") for s in sensitive])
     else:
-        joined = baskets.join(assignment.select("tid", "group_id"), "tid")
-        size = joined.groupBy("group_id").agg(F.count(F.lit(1)).alias("size"))
-        share = joined.select("group_id", F.explode("sens").alias("s")).groupBy("group_id", "s").count().join(size, "group_id").groupBy("group_id").agg(F.collect_list("s").alias("ids"), F.collect_list(F.col("count") / F.col("size")).alias("shares"))
-        pub = joined.select("tid", "group_id", "qid").join(share, "group_id", "left")
-        empty = lambda t: F.array().cast(t)
-        pub = pub.select("tid", vector("qid", F.coalesce("ids", empty("array<int>")), F.coalesce("shares", empty("array<double>"))).alias("features"))
-        rows = raw.join(pub, "tid")
-    some = rows.where(F.aggregate(vector_to_array("features"), F.lit(0.0), lambda a, x: a + x) > 0)
-    model = KMeans(k=k, seed=seed, distanceMeasure="cosine", maxIter=10).fit(some.orderBy("tid"))
-    centres = [c.tolist() for c in model.clusterCenters()]
-
-    @F.udf("double")
-    def similarity(v: SparseVector, c: int) -> float:
-        centre = centres[c]
-        dot = sum(x * centre[i] for i, x in zip(v.indices, v.values, strict=True))
-        return float(dot / ((sum(x * x for x in v.values) * sum(x * x for x in centre)) ** 0.5 or 1.0))
-
-    return model.transform(some).agg(F.avg(similarity("raw", "prediction")).alias("cosine"))
+        joined = own.join(assignment.select("tid", "group_id"), "tid")
+        shares = joined.groupBy("group_id").agg(*[F.avg(F.array_contains("sens", s).cast("double")).alias(f"share_{s}") for s in sensitive])
+        rows = joined.join(shares, "group_id")
+    rows = rows.where((F.size("qid") > 0) | F.greatest(F.lit(0.0), F.lit(0.0), *[F.col(f"share_{s}") for s in sensitive]).cast("boolean"))
+    rows = bits.transform(rows.withColumn("ranks", F.col("qid").cast("array<string>"))) if bits else rows
+    features = VectorAssembler(inputCols=["ordinary"] * bool(bits) + [f"share_{s}" for s in sensitive], outputCol="features").transform(rows)
+    # the start depends on how the rows are dealt: the same for any plan above
+    dealt = features.select("tid", "qid", "sens", "features").repartition("tid").sortWithinPartitions("tid")
+    model = KMeans(k=k, seed=seed, distanceMeasure="cosine", maxIter=10).fit(dealt)
+    centres = [(i, [float(x) for x in c]) for i, c in enumerate(model.clusterCenters())]
+    centre = baskets.sparkSession.createDataFrame(centres, "prediction int, centre array<double>")  # k rows of as many numbers as items
+    places = F.concat(F.col("qid"), F.filter(F.transform("sens", lambda s: F.array_position(F.lit(sensitive), s).cast("int") + n_items), lambda x: x > n_items))
+    told = model.transform(dealt).join(F.broadcast(centre), "prediction").withColumn("places", places)
+    dot = F.aggregate("places", F.lit(0.0), lambda total, i: total + F.element_at("centre", i))
+    norm = F.sqrt(F.size("places") * F.aggregate("centre", F.lit(0.0), lambda total, x: total + x * x))
+    return told.agg(F.avg(F.coalesce(dot / F.nullif(norm, F.lit(0.0)), F.lit(0.0))).alias("cosine"))

@@ -196,7 +196,7 @@ def stream_mark_sensitive(spark, d):
 
 
 def stream_anonymized(spark, d) -> DataFrame:
-    """(batch_id, n, degree) of the publications that micro-batches of user-hour baskets gave."""
+    """(batch_id, n, degree, waiting) of the publications that micro-batches of user-hour baskets gave."""
     return S.anonymize_stream(spark, d, p=4, sensitive=["1/0", "1/1"])
 
 
@@ -206,6 +206,13 @@ def stream_running_counts(spark, d):
     return S.drained(S.running_counts(S.event_stream(spark, d)), "counts", []).groupBy("event_type").agg(F.max("pending").alias("n"))
 
 
+@query("""SELECT a.event_id AS a, b.event_id AS b FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR
+WHERE a.event_type = 'view' AND b.event_type = 'purchase'""")
+def stream_view_then_purchase(spark, d):
+    """Two streams joined: what a user bought within an hour after a view."""
+    return S.drained(S.view_then_purchase(S.event_stream(spark, d)), "pairs", [])
+
+
 @query("SELECT p_partkey, p_brand, p_size FROM part")
 def part_round_trips(spark, d):
     """The part table through ORC, JSON and CSV files."""

@@ -137,15 +137,6 @@ def dense_pivot_example(spark, d):
 # ---- distance and order
 
 
-@query(f"""WITH {ranked('F9')}, n AS (SELECT tid, count(*) AS n FROM held GROUP BY tid)
-SELECT a.tid AS a, b.tid AS b, a.n + b.n - 2 * (SELECT count(*) FROM held x JOIN held y USING (rank) WHERE x.tid = a.tid AND y.tid = b.tid) AS dist
-FROM n a JOIN n b ON a.tid < b.tid WHERE a.tid < 20 AND b.tid < 20""")
-def hamming_pairs_f9(spark, d):
-    bs = _set(spark, d, "F9").baskets.where("tid < 20").select("tid", "qid")
-    a, b = bs.toDF("a", "qa"), bs.toDF("b", "qb")
-    return a.join(b, F.col("a") < F.col("b")).select("a", "b", B.hamming("qa", "qb").cast("long").alias("dist"))
-
-
 @query(f"""WITH {ranked('F9')}, n AS (SELECT tid, count(*) AS n FROM held GROUP BY tid), c AS (SELECT x.tid AS a, y.tid AS b, count(*) AS c FROM held x JOIN held y ON x.rank = y.rank AND x.tid < y.tid GROUP BY 1, 2)
 SELECT a.tid AS a, b.tid AS b, a.n + b.n - 2 * coalesce(c.c, 0) AS dist FROM n a JOIN n b ON a.tid < b.tid LEFT JOIN c ON c.a = a.tid AND c.b = b.tid""")
 def hamming_pairs_all(spark, d):
@@ -258,12 +249,6 @@ def lsh_zero_bucket_share(spark, d):
     return _f3_keys(spark, d).agg(F.round(F.avg((F.col("key") == 0).cast("double")), 6).alias("zero_share"))
 
 
-@query(f"{LSH_SQL} SELECT DISTINCT a.tid AS seed, b.tid FROM keys a JOIN keys b USING (table_no, key) WHERE a.tid <> b.tid AND a.tid <= 7 AND a.key <> 0")
-def lsh_candidates_seed(spark, d):
-    keys = written(_f3_keys(spark, d), "keys")
-    return nearest.lsh_candidates(keys, keys.where("tid <= 7").select("tid").distinct(), skip_zero=True)
-
-
 def _all_candidates(keys: DataFrame) -> DataFrame:
     return nearest.lsh_candidates(keys, keys.select("tid").distinct(), skip_zero=True)
 
@@ -280,22 +265,26 @@ def lsh_tables_needed(spark, d):
     return grid.select("p1", "w", B.tables_needed(F.col("p1"), F.col("w"), F.lit(0.1)).cast("long").alias("tables"))
 
 
-# ---- band
-
-RARE = f"SELECT c.tid, c.item FROM ({CELLS['F9']}) c JOIN (SELECT item FROM ({CELLS['F9']}) GROUP BY item HAVING count(*) = 2) r USING (item) WHERE length(c.item) % 5 = 0"
-EDGES = f"edges AS (SELECT DISTINCT a.tid AS a, b.tid AS b FROM ({RARE}) a JOIN ({RARE}) b ON a.item = b.item AND a.tid <> b.tid), nodes AS (SELECT DISTINCT tid FROM ({RARE}))"
-
+@query("""SELECT dist, width, round(list_product(list_transform(range(width), lambda i: greatest(0.0, (50.0 - dist - i) / (50.0 - i)))), 9) AS one
+FROM (VALUES (1), (2), (4), (8)) a(dist), (VALUES (2), (8), (32)) b(width)""")
+def bit_sampling_chance(spark, d):
+    """The chance that two baskets of 50 possible items, so many apart, agree on a table's places: it falls with the distance and the width."""
+    rows = [(dist, width, round(nearest.bit_sampling_p(50, dist, width, 1)[0], 9)) for dist in (1, 2, 4, 8) for width in (2, 8, 32)]
+    return spark.createDataFrame(rows, "dist int, width int, one double")
 
-def _rare(spark, d):
-    cells = X.conversation_words(spark, d)
-    rare = cells.groupBy("item").count().where("count = 2").select("item")
-    return written(cells.join(rare, "item").where("length(item) % 5 = 0").select("tid", "item"), "rare")
 
+@query()
+def lsh_recall_f6(spark, d):
+    """Recall of the nine true neighbours among the mates in 32 tables of 32 places. Without SQL: projections are drawn by a generator."""
+    bs = _set(spark, d, "F6")
+    baskets = written(bs.baskets, "f6")
+    n_items = bs.items.where("not is_sensitive").count()
+    keys = written(nearest.lsh_keys(baskets, nearest.projection_bits(spark, nearest.draw_projections(n_items, 32, 32, 0)), 32), "keys")
+    exact = written(nearest.nearest_brute(baskets, 9), "exact")
+    return nearest.lsh_recall(exact, nearest.lsh_candidates(keys, baskets))
 
-@query(f"WITH {EDGES} SELECT n.tid, count(e.b) AS degree FROM nodes n LEFT JOIN edges e ON e.a = n.tid GROUP BY n.tid")
-def row_overlap_degree(spark, d):
-    return band.overlap_degree(_rare(spark, d))
 
+# ---- band
 
 @query(" UNION ALL ".join(f"SELECT '{k}' AS fixture, CAST(sum(s * s) AS BIGINT) AS nnz_bound FROM (SELECT count(*) AS s FROM ({CELLS[k]}) GROUP BY item)" for k in ("F1", "F2", "F3", "F6")))
 def overlap_pairs_bound(spark, d):
@@ -303,29 +292,6 @@ def overlap_pairs_bound(spark, d):
     return parts[0].union(parts[1]).union(parts[2]).union(parts[3])
 
 
-@query(f"WITH RECURSIVE {EDGES}, r AS (SELECT tid, tid AS to_ FROM nodes UNION SELECT r.tid, e.b FROM r JOIN edges e ON e.a = r.to_) SELECT tid, min(to_) AS comp FROM r GROUP BY tid")
-def overlap_components(spark, d):
-    cells = _rare(spark, d)
-    return band.components(cells.select("tid").distinct(), band.by_items(cells))
-
-
-@query(f"""WITH RECURSIVE {EDGES}, r AS (SELECT min(tid) AS tid, 0 AS level FROM nodes UNION SELECT e.b, r.level + 1 FROM r JOIN edges e ON e.a = r.tid WHERE r.level < 30)
-SELECT tid, min(level) AS level FROM r GROUP BY tid""")
-def bfs_levels(spark, d):
-    return _levels_from_least(_rare(spark, d))
-
-
-@query(f"WITH {EDGES} SELECT count(*) AS n, count(*) AS n_tids, count(*) AS n_pos, 0 AS lowest, count(*) - 1 AS highest, true AS narrower FROM nodes")
-def band_is_permutation(spark, d):
-    return _band_report(_rare(spark, d))
-
-
-@query(f"WITH {EDGES}, p AS (SELECT tid, row_number() OVER (ORDER BY tid) - 1 AS pos FROM nodes) SELECT max(abs(x.pos - y.pos)) AS bandwidth FROM edges e JOIN p x ON x.tid = e.a JOIN p y ON y.tid = e.b")
-def graph_bandwidth_given(spark, d):
-    cells = _rare(spark, d)
-    return measure.graph_bandwidth(band.overlap_edges(cells), order.with_position(cells.select("tid").distinct(), ["tid"]))
-
-
 # the same over every cell of the conversations, frequent words too
 
 EDGES_ALL = f"cells AS ({CELLS['F9']}), edges AS (SELECT DISTINCT a.tid AS a, b.tid AS b FROM cells a JOIN cells b ON a.item = b.item AND a.tid <> b.tid), nodes AS (SELECT DISTINCT tid FROM cells)"
@@ -383,17 +349,6 @@ TRADE = """SELECT c_nationkey AS i, s_nationkey AS j FROM lineitem JOIN orders O
 JOIN supplier ON s_suppkey = l_suppkey GROUP BY 1, 2 HAVING count(*) >= 110"""
 
 
-@query(f"SELECT greatest(max(j - i), 0) AS upper, greatest(max(i - j), 0) AS lower, greatest(max(j - i), 0) + greatest(max(i - j), 0) + 1 AS bandwidth, greatest(max(j - i), 0) = 0 OR greatest(max(i - j), 0) = 0 AS triangular FROM ({TRADE})")
-def bandwidth_trade(spark, d):
-    return measure.bandwidth(X.nation_trade(spark, d, 110))
-
-
-@query(f"SELECT count(DISTINCT x) AS n FROM (SELECT i AS x FROM ({TRADE}) UNION SELECT j FROM ({TRADE}))")
-def band_square_trade(spark, d):
-    entries = written(X.nation_trade(spark, d, 110), "trade")
-    return band.order_band_square(entries).agg(F.count_distinct("pos").alias("n"))
-
-
 @query(f"""WITH {ranked('F3')}, placed AS (SELECT tid, row_number() OVER (ORDER BY tid) - 1 AS pos FROM tids), m AS (SELECT item, round(avg(pos), 6) AS mean FROM cells JOIN placed USING (tid) GROUP BY item)
 SELECT item, row_number() OVER (ORDER BY mean, item) - 1 AS col FROM m""")
 def band_columns_given(spark, d):
@@ -456,7 +411,7 @@ def _example_query(name: str, rows: list[tuple[int, int]], run: Callable[[Basket
 
 
 _example_query("gray", [(4, 3), (3, 3), (1, 1), (2, 1), (5, -1)], lambda bs: group.group_window(order.order_gray(bs.baskets), 2, mode="single"))
-_example_query("nn_exact", [(4, 3), (3, 3), (1, 1), (2, 1), (5, -1)], lambda bs: nearest.nn_exact(bs.baskets, 2))
+_example_query("nn_exact", [(4, 3), (3, 3), (1, 1), (2, 1), (5, -1)], lambda bs: nearest.nn_exact(bs.baskets, 2)[0])
 _example_query("nn_lsh", [(4, 3), (3, 3), (1, 1), (2, 1), (5, -1)], lambda bs: nearest.nn_lsh(bs.baskets, 2, 4, width=2, tables=2)[0])
 
 
@@ -560,18 +515,27 @@ def generalized_share_deal(spark, d):
     return measure.generalized_share(publish_generalized(baskets, dealt))
 
 
-REIDENT = f"""WITH cells AS ({CELLS['F6']}), drawn AS (SELECT *, row_number() OVER (PARTITION BY tid ORDER BY md5('1:' || CAST(tid AS VARCHAR) || ':' || item), item) AS j, count(*) OVER (PARTITION BY tid) AS size FROM cells)"""
+REIDENT = """WITH cells AS ({cells}), drawn AS (SELECT *, row_number() OVER (PARTITION BY tid ORDER BY md5('1:' || CAST(tid AS VARCHAR) || ':' || item), item) AS j, count(*) OVER (PARTITION BY tid) AS size FROM cells)"""
 
 
-@query(
-    REIDENT + " " + " UNION ALL ".join(
+def _reident_sql(name: str) -> str:
+    return REIDENT.format(cells=CELLS[name]) + " " + " UNION ALL ".join(
         f"""SELECT {k} AS k, count(*) AS n_tested, CAST(sum(CASE WHEN c = 1 THEN 1 ELSE 0 END) AS BIGINT) AS n_unique, round(100 * sum(CASE WHEN c = 1 THEN 1 ELSE 0 END) / count(*), 6) AS pct FROM (
         SELECT who, count(*) AS c FROM (SELECT m.tid AS who, c.tid AS other FROM drawn m JOIN cells c USING (item) WHERE m.j <= {k} AND m.size >= {k} GROUP BY 1, 2 HAVING count(*) = {k}) GROUP BY who)"""
         for k in (1, 2, 3, 4)
-    )
-)
-def reidentified_f6(spark, d):
-    return measure.reidentified(written(X.user_days(spark, d), "f6"))
+    )
+
+
+def _reidentified_query(name: str) -> None:
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        return measure.reidentified(written(X.fixture(spark, d, name), name))
+
+    run.__name__ = f"reidentified_{name.lower()}"
+    query(_reident_sql(name))(run)
+
+
+for _name in ("F1", "F2", "F3", "F6"):
+    _reidentified_query(_name)
 
 
 SPLIT_SQL = f"""WITH {ranked('F8')}, n AS (SELECT count(*) AS n FROM tids), f AS (SELECT item_id, count(*) AS f FROM sens GROUP BY 1), l AS (SELECT rank, count(*) AS l FROM held GROUP BY 1),

@@ -79,38 +79,48 @@ def drained(stream: DataFrame, name: str, stamps: list[str]) -> DataFrame:
     return out
 
 
+REPORT = "batch_id long, n long, degree double, waiting long"
+
+
 def anonymize_stream(spark: SparkSession, sf_dir: str, p: int, sensitive: list[str], method: str = "gray") -> DataFrame:
     """Groups the closed user-hour baskets of each micro-batch; what a batch can't group waits for the next.
 
-    A batch's publication is written under its id, so that a repeated batch
-    overwrites itself. Returns (batch_id, n, degree).
+    A batch's publication, and what waits after it, are written under its id in the shared folder, so that
+    a repeated batch overwrites itself and a restarted driver goes on. Returns (batch_id, n, degree, waiting)
+    of each batch with rows: published baskets, their degree, and baskets that wait for more. What the last batch
+    leaves waiting is not published.
     """
     k = F.floor(F.get_json_object("props", "$.k").cast("int") / 10).cast("string")
     ev = with_lateness(event_stream(spark, sf_dir).withColumn("item", F.concat_ws("/", F.pmod("event_id", F.lit(7)).cast("string"), k)))
     w = ev.groupBy(F.window("ts", "1 hour").alias("w"), "user_id").agg(F.collect_set("item").alias("items"))
     cells = w.select(F.xxhash64("w.start", "user_id").alias("tid"), F.explode("items").alias("item"))
     base = f"{shared_folder(spark)}/publications-{uuid.uuid4().hex}"
-    waiting: list[DataFrame] = []
-    done: list[tuple[int, int, float]] = []
+    schema = "tid long, item string"
 
     def publish_batch(batch: DataFrame, batch_id: int) -> None:
+        session = batch.sparkSession
+        kept = lambda i: f"{base}/waiting/batch={i}"
         rows = cells_of(batch, "tid", "item")
-        rows = written(rows.unionByName(waiting.pop()) if waiting else rows, "batch")
-        if rows.isEmpty():
-            return
+        rows = written(rows.unionByName(session.read.schema(schema).parquet(kept(batch_id - 1))) if batch_id else rows, "batch")
         bs = from_cells(rows, F.col("item").isin(sensitive))
-        try:
-            made = anonymize(bs, p, method)
-        except ValueError:
-            waiting.append(rows)
-            return
-        made.pub_sens.write.mode("overwrite").parquet(f"{base}/batch={batch_id}")
-        degree = measure.partition_degree(made.pub_sens).first()[0]
-        done.append((batch_id, made.assignment.count(), float(degree) if degree else 0.0))
+        rest, report = rows, None
+        if not rows.isEmpty():
+            n = rows.select("tid").distinct().count()
+            try:
+                made = anonymize(bs, p, method)
+            except ValueError:
+                report = (batch_id, 0, 0.0, n)
+            else:
+                made.pub_sens.write.mode("overwrite").parquet(f"{base}/out/batch={batch_id}")
+                degree = measure.partition_degree(made.pub_sens).first()[0]
+                rest, report = rows.limit(0), (batch_id, n, float(degree) if degree else 0.0, 0)
+        rest.write.mode("overwrite").parquet(kept(batch_id))
+        session.createDataFrame([report] if report else [], REPORT).write.mode("overwrite").parquet(f"{base}/report/batch_{batch_id}")
 
     q = cells.writeStream.foreachBatch(publish_batch).option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start()
     q.awaitTermination()
-    return spark.createDataFrame(done, "batch_id long, n long, degree double")
+    return spark.read.schema(REPORT).parquet(f"{base}/report/*")
+
 
 
 def running_counts(events: DataFrame) -> DataFrame:

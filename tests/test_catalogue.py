@@ -8,7 +8,7 @@ import __spark_entry__ as entry
 
 SOME = [
     "basket_arrays", "item_support_rank", "gray_order_f3", "succ_distance_gray", "lsh_keys_f3", "act_pdf", "kl_deal", "re_all_items_deal",
-    "reidentified_f6", "split_level1_scores", "gray_invariants", "overlap_components", "within_hour", "stream_session_baskets",
+    "reidentified_f6", "split_level1_scores", "gray_invariants", "overlap_components_all", "reidentified_f1", "bit_sampling_chance", "within_hour", "stream_session_baskets",
 ]
 
 

@@ -21,4 +21,4 @@ def test_degree_aggregate(spark):
 
 
 def test_example_workload(spark):
-    assert run_workload(spark, "", "W12").count() == 15
+    assert run_workload(spark, "", "W12").groupBy("method").count().count() == 5

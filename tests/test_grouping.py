@@ -42,7 +42,7 @@ def test_window_equals_serial(seed, several):
 def test_nearest_equals_serial(spark, batch):
     rows = rows_of(90, 10, 8, 5, True)
     want = reference.nearest_groups(sets(rows), 3)
-    got = {r["tid"]: r["group_id"] for r in nearest.nn_exact(frame(spark, rows), 3, batch=batch).collect()}
+    got = {r["tid"]: r["group_id"] for r in nearest.nn_exact(frame(spark, rows), 3, batch=batch)[0].collect()}
     assert got == want
 
 
