@@ -549,16 +549,35 @@ def test_languages_held_out(spark, tiny):
 
 
 def test_pipeline(spark, tiny):
+    """Every stage against a plain version on what the stage before kept."""
     import corpus_pipeline as P
-
-    docs = queries.documents(spark, tiny)
-    for name, stage in P.STAGES:
-        before = docs
-        docs = stage(spark, docs, tiny)
-        if name != "packing":
-            assert docs.columns == P.COLUMNS
-    assert {r["doc_id"] for r in docs.select("doc_id").distinct().collect()} == {r["doc_id"] for r in before.collect()}
-    assert 0 < before.count() < queries.documents(spark, tiny).count()
+    from sparseanon.llm.store import written
+
+    docs = written(queries.documents(spark, tiny), "t")
+    kept = [{r["doc_id"]: r for r in docs.collect()}]
+    for name, stage in P.STAGES[:-1]:
+        docs = written(stage(spark, docs, tiny), "t")
+        assert docs.columns == P.COLUMNS, name
+        kept.append({r["doc_id"]: r for r in docs.collect()})
+    given, named, cut, single, mixed = kept
+    assert all(not re.search(r"[^\W\d_]", given[i]["text"] or "") or len(given[i]["text"]) < 60 for i in given.keys() - named.keys())
+    assert sum(named[i]["lang"] == given[i]["lang"] for i in named) >= 0.98 * len(named)
+    sites, first = collections.defaultdict(set), {}
+    for i in sorted(named):
+        for line in {x.strip(" ") for x in named[i]["text"].split("\n")} - {""}:
+            sites[line].add(named[i]["source"])
+            first.setdefault(line, i)
+    need = lambda x: 10 if len(x) < 20 else 2 if x.count(" ") >= 49 else 5
+    left = {i: "\n".join(x for x in r["text"].split("\n") if not (x.strip(" ") and len(sites[x.strip(" ")]) >= need(x.strip(" ")) and i > first[x.strip(" ")])) for i, r in named.items()}
+    assert {i: r["text"] for i, r in cut.items()} == {i: t for i, t in left.items() if t == named[i]["text"] or t.strip(" ")}
+    component = plain_components([(i, r["text"]) for i, r in cut.items()])
+    assert single.keys() == {c for _, c in component.values()} and all(single[i]["text"] == cut[i]["text"] for i in single)
+    assert mixed == single
+    ordered = [r["doc_id"] for r in docs.select("doc_id", P.file_order(docs).alias("p")).orderBy("p").collect()]
+    assert ordered == [r["doc_id"] for r in source_mixing.mixed(spark.createDataFrame(list(single.values()), docs.schema)).orderBy("position").collect()]
+    packed = P.STAGES[-1][1](spark, docs, tiny).collect()
+    tok = Tokenizer.from_file(JSON)
+    assert collections.Counter(r["doc_id"] for r in packed) == {i: -(-(len(tok.encode(r["text"] or "", add_special_tokens=False).ids) + 1) // 1024) for i, r in mixed.items()}
 
 
 def test_pipeline_on_odd_rows(spark, docs_of, odd_rows):
