@@ -21,10 +21,11 @@ many of the long lists it stands. Dealt over a cluster:
 3. *Copies* are closed into classes before lists are merged in full, since the
    lists of a group of copies hold the whole group: each list stands for its
    first member, and documents that come up T - L times are tried.
-   Then, over lists that still hold several classes, for the first member of
-   another class, as long as that finds links.
+   Then, over lists that still hold several classes, a member of another class is
+   tried, the first in an order drawn anew each time, as long as that finds links.
 4. *The rest*: lists that still hold several classes are merged with all their
-   members, for pairs of members of different classes. Both of a pair have the
+   members, for pairs of members of different classes; the mates that come up most
+   often are tried first, and what stays apart then is tried in full. Both of a pair have the
    list among their short ones: all documents order lists alike, so that two of
    n and m shingles with the t = 3(n+m)/7 of a link in common have s of these
    among the first n - t + s lists of the one and m - t + s of the other.
@@ -36,6 +37,7 @@ import heapq
 import math
 import os
 from collections.abc import Callable, Iterator
+from itertools import count
 
 import numpy as np
 import pandas as pd
@@ -60,8 +62,10 @@ MOST_BROADCAST = 1_000_000
 #: Weights of a probe against a merge step in DivideSkip's rule for the number of long lists: where lists
 #: stand for one member, and where they are merged with all.
 PROBE_WEIGHT, WHOLE_PROBE_WEIGHT = 0.1, 0.01
-#: Rounds over first members end when one adds no more than this share to the links.
+#: Rounds over first members, each under an order of its own, end when one adds no more than this share to the links.
 WORTH_A_ROUND = 0.05
+#: Before all candidates of the last step, so many that come up most often are tried for each node.
+BEST = 4
 
 
 class Shingler:
@@ -460,12 +464,15 @@ def _within_reach(n: np.ndarray, least: np.ndarray, place: np.ndarray, m: int, s
     return (4 * np.minimum(n, m) >= 3 * np.maximum(n, m)) & (place < n - t + often) & (at < m - t + often)
 
 
-def _offerer(n_parts: int, whole: bool):
+def _offerer(n_parts: int, salt: int | None):
     """Of one slice: for each list that holds several classes, what its members are offered.
 
-    That is the list's first member of the first class (of the second, to members of the
-    first), or, if ``whole``, all members of other classes that can be within reach, to one of both.
+    That is the list's first member of the first class (of another, to members of the first), in an
+    order of classes and nodes that ``salt`` gives, or, if it is None, all members of other classes
+    that can be within reach, to one of both.
     """
+    whole = salt is None
+    drawn = lambda x: x if whole else bytescan.mix64(x.astype(np.uint64) + np.uint64(salt))
 
     def offers(table: pa.Table) -> pa.Table:
         nodes, first = np.unique(_joined(table, "nodes", np.int64), return_index=True)
@@ -473,7 +480,7 @@ def _offerer(n_parts: int, whole: bool):
         ns, least, kind = (_joined(table, x, np.int64)[first] for x in ("ns", "leasts", "classes"))
         owner = np.repeat(index, _joined(table, "sizes", np.int64))
         hashes, place = _joined(table, "hashes", np.uint64), _joined(table, "places", np.int32)
-        order = np.lexsort((owner, kind[owner], hashes))
+        order = np.lexsort((drawn(nodes)[owner], drawn(kind)[owner], hashes))
         owner, hashes, place = owner[order], hashes[order], place[order]
         cut = _groups(hashes)
         lo, hi = (kind[owner[cut[:-1]]], kind[owner[cut[1:] - 1]]) if len(owner) else (owner, owner)
@@ -509,22 +516,30 @@ def _offerer(n_parts: int, whole: bool):
     return offers
 
 
-def _occurring(table: pa.Table) -> pa.Table:
-    """Of one part of the nodes: (a, b) where b is offered to a by as many of the short lists as both need."""
-    to = np.repeat(_joined(table, "nodes", np.int64), _joined(table, "sizes", np.int64))
-    offer, least = _joined(table, "offers", np.int64), _joined(table, "leasts", np.int32)
-    row = np.repeat(np.arange(len(table)), [len(x.as_buffer()) // 8 for x in table["offers"]])
-    order = np.lexsort((offer, row, to))
-    to, row, offer, least = to[order], row[order], offer[order], least[order]
-    cut = _groups(to)
-    a, b = [], []
-    for x, y in zip(cut[:-1].tolist(), cut[1:].tolist(), strict=True):
-        need = dict(zip(offer[x:y].tolist(), least[x:y].tolist(), strict=True))
-        ends = _groups(row[x:y]) + x
-        mates = merged([offer[i:j] for i, j in zip(ends[:-1], ends[1:], strict=True)], need.__getitem__)
-        a += [int(to[x])] * len(mates)
-        b += mates
-    return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
+def _occurring(best: int | None):
+    """Of one part of the nodes: (a, b) where b is offered to a by as many of the short lists as both need; the ``best`` only, if given."""
+
+    def occurring(table: pa.Table) -> pa.Table:
+        to = np.repeat(_joined(table, "nodes", np.int64), _joined(table, "sizes", np.int64))
+        offer, least = _joined(table, "offers", np.int64), _joined(table, "leasts", np.int32)
+        row = np.repeat(np.arange(len(table)), [len(x.as_buffer()) // 8 for x in table["offers"]])
+        order = np.lexsort((offer, row, to))
+        to, row, offer, least = to[order], row[order], offer[order], least[order]
+        cut = _groups(to)
+        a, b = [], []
+        for x, y in zip(cut[:-1].tolist(), cut[1:].tolist(), strict=True):
+            need = dict(zip(offer[x:y].tolist(), least[x:y].tolist(), strict=True))
+            ends = _groups(row[x:y]) + x
+            mates = merged([offer[i:j] for i, j in zip(ends[:-1], ends[1:], strict=True)], need.__getitem__)
+            if best is not None and len(mates) > best:
+                who, times = np.unique(offer[x:y], return_counts=True)
+                often = dict(zip(who.tolist(), times.tolist(), strict=True))
+                mates = heapq.nlargest(best, mates, key=often.__getitem__)
+            a += [int(to[x])] * len(mates)
+            b += mates
+        return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
+
+    return occurring
 
 
 def links_of(sets: DataFrame, n_buckets: int) -> DataFrame:
@@ -532,20 +547,26 @@ def links_of(sets: DataFrame, n_buckets: int) -> DataFrame:
     tried = written(sets.select(F.col("node").alias("a"), F.explode("firsts").alias("b")), "tried")
     found = written(_verified(tried, sets), "found")
 
-    def occurring(whole: bool) -> DataFrame:
-        placed = sets.join(components(found), "node", "left").select("node", "n", F.col("whole_least" if whole else "least").alias("least"), F.coalesce("component", "node").alias("class"), "alone", "short")
-        offered = placed.mapInArrow(_short_dealer(n_buckets), SHORT).groupBy("bucket").applyInArrow(_offerer(n_buckets, whole), OFFERED)
-        pairs = offered.groupBy("part").applyInArrow(_occurring, "a long, b long")
+    def occurring(salt: int | None, best: int | None = None) -> DataFrame:
+        placed = sets.join(components(found), "node", "left").select("node", "n", F.col("whole_least" if salt is None else "least").alias("least"), F.coalesce("component", "node").alias("class"), "alone", "short")
+        offered = placed.mapInArrow(_short_dealer(n_buckets), SHORT).groupBy("bucket").applyInArrow(_offerer(n_buckets, salt), OFFERED)
+        pairs = offered.groupBy("part").applyInArrow(_occurring(best), "a long, b long")
         return written(pairs.join(tried, ["a", "b"], "left_anti"), "occurring")
 
-    while True:
-        pairs = occurring(False)
+    for k in count(1):
+        pairs = occurring(k)
         more = written(_verified(pairs, sets), "found")
         enough = more.count() <= WORTH_A_ROUND * found.count()
         tried, found = tried.union(pairs), found.union(more)
         if enough:
             break
-    return found.union(_verified(occurring(True), sets))
+    enough = False
+    while not enough:
+        pairs = occurring(None, BEST)
+        more = written(_verified(pairs, sets), "found")
+        enough = more.count() <= WORTH_A_ROUND * found.count()
+        tried, found = tried.union(pairs), found.union(more)
+    return found.union(_verified(occurring(None), sets))
 
 
 def near_duplicates(docs: DataFrame) -> DataFrame:
