@@ -18,6 +18,8 @@ from .words import Pieces
 
 #: Bytes of strings that are looked at together.
 BATCH_BYTES = 1 << 19
+#: The same where both passes and every occurrence's share are held.
+COUNTED_BYTES = 1 << 17
 #: Spans up to this length are worked out side by side, a place at a time.
 STEPPED_BYTES = 256
 EPS = 1e-9
@@ -83,11 +85,11 @@ class Occurrences:
             yield mine[a:b]
 
 
-def batches(raw: np.ndarray, bounds: np.ndarray) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
-    """Strings a to b with their bytes and bounds, of about ``BATCH_BYTES`` or one longer string."""
+def batches(raw: np.ndarray, bounds: np.ndarray, limit: int = BATCH_BYTES) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
+    """Strings a to b with their bytes and bounds, of about ``limit`` bytes or one longer string."""
     a, n = 0, len(bounds) - 1
     while a < n:
-        b = max(a + 1, int(np.searchsorted(bounds, bounds[a] + BATCH_BYTES, side="right")) - 1)
+        b = max(a + 1, int(np.searchsorted(bounds, bounds[a] + limit, side="right")) - 1)
         yield a, b, raw[bounds[a] : bounds[b]], bounds[a : b + 1] - bounds[a]
         a = b
 
@@ -133,7 +135,7 @@ def _long_sum(found: Occurrences, span: int, prob: np.ndarray, longest: int) ->
 def expected_counts(pieces: Pieces, guess: np.ndarray, raw: np.ndarray, bounds: np.ndarray, weight: np.ndarray) -> np.ndarray:
     """Expected occurrences of each piece over all segmentations, for each column of ``weight`` (strings x columns)."""
     out = np.zeros((len(pieces.pieces), weight.shape[1]))
-    for a, _, part, cut in batches(raw, bounds):
+    for a, _, part, cut in batches(raw, bounds, COUNTED_BYTES):
         found = Occurrences(pieces, part, cut)
         size = found.end - found.begin
         plain = size <= plain_length(guess)
