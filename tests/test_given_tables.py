@@ -12,6 +12,7 @@ from sparseanon.sources import fixtures
 ON_TABLES = [
     "gray_code_table",
     "gray_decode_bits",
+    "gray_run_lengths",
 ]
 
 
