@@ -13,6 +13,7 @@ ON_TABLES = [
     "gray_code_table",
     "gray_decode_bits",
     "gray_run_lengths",
+    "lsh_tables_needed",
 ]
 
 
