@@ -14,6 +14,7 @@ ON_TABLES = [
     "gray_decode_bits",
     "gray_run_lengths",
     "lsh_tables_needed",
+    "bit_sampling_chance",
 ]
 
 
