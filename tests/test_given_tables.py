@@ -15,6 +15,7 @@ ON_TABLES = [
     "gray_run_lengths",
     "lsh_tables_needed",
     "bit_sampling_chance",
+    "dense_pivot_example",
 ]
 
 
