@@ -16,6 +16,7 @@ ON_TABLES = [
     "lsh_tables_needed",
     "bit_sampling_chance",
     "dense_pivot_example",
+    "gray_order_example",
 ]
 
 
