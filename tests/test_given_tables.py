@@ -17,6 +17,7 @@ ON_TABLES = [
     "bit_sampling_chance",
     "dense_pivot_example",
     "gray_order_example",
+    "udtf_probe_example",
 ]
 
 
