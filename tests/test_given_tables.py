@@ -18,6 +18,7 @@ ON_TABLES = [
     "dense_pivot_example",
     "gray_order_example",
     "udtf_probe_example",
+    "bfs_sql_example",
 ]
 
 
