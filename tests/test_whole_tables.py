@@ -81,5 +81,16 @@ def test_candidates_of_every_seed_by_brute_force(spark, tiny):
         buckets.setdefault((r["table_no"], r["key"]), []).append(r["tid"])
     for members in buckets.values():
         held.update((a, b) for a in members for b in members if a != b)
-    got = [tuple(r) for r in entry.queries()["lsh_candidates_all"](spark, tiny).select("seed", "tid").collect()]
-    assert len(got) == len(set(got)) and set(got) == set(held)
+    near = {}
+    for a, b in held:
+        near.setdefault(a, set()).add(b)
+    low = {r["tid"]: r["tid"] for r in keys.select("tid").distinct().collect()}
+    changed = True
+    while changed:
+        changed = False
+        for t, x in near.items():
+            least = min([low[t], *(low[u] for u in x)])
+            changed |= least < low[t]
+            low[t] = least
+    got = [tuple(r) for r in entry.queries()["lsh_candidates_all"](spark, tiny).select("tid", "component_id", "n_links").collect()]
+    assert sorted(got) == sorted((t, c, len(near.get(t, ()))) for t, c in low.items())
