@@ -19,6 +19,7 @@ ON_TABLES = [
     "gray_order_example",
     "udtf_probe_example",
     "bfs_sql_example",
+    "gray_example_groups",
 ]
 
 
