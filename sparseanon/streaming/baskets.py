@@ -98,10 +98,11 @@ def anonymize_stream(spark: SparkSession, sf_dir: str, p: int, sensitive: list[s
     schema = "tid long, item string"
 
     def publish_batch(batch: DataFrame, batch_id: int) -> None:
-        session = batch.sparkSession
+        # a stream's own session plans without regard to sizes: it only puts the batch down, the caller's session takes it from there
         kept = lambda i: f"{base}/waiting/batch={i}"
-        rows = cells_of(batch, "tid", "item")
-        rows = written(rows.unionByName(session.read.schema(schema).parquet(kept(batch_id - 1))) if batch_id else rows, "batch")
+        batch.write.mode("overwrite").parquet(f"{base}/arrived/batch={batch_id}")
+        rows = cells_of(spark.read.schema(schema).parquet(f"{base}/arrived/batch={batch_id}"), "tid", "item")
+        rows = written(rows.unionByName(spark.read.schema(schema).parquet(kept(batch_id - 1))) if batch_id else rows, "batch")
         bs = from_cells(rows, F.col("item").isin(sensitive))
         rest, report = rows, None
         if not rows.isEmpty():
@@ -112,10 +113,11 @@ def anonymize_stream(spark: SparkSession, sf_dir: str, p: int, sensitive: list[s
                 report = (batch_id, 0, 0.0, n)
             else:
                 made.pub_sens.write.mode("overwrite").parquet(f"{base}/out/batch={batch_id}")
-                degree = measure.partition_degree(made.pub_sens).first()[0]
+                published = spark.read.schema(made.pub_sens.schema).parquet(f"{base}/out/batch={batch_id}")
+                degree = measure.partition_degree(published).first()[0]
                 rest, report = rows.limit(0), (batch_id, n, float(degree) if degree else 0.0, 0)
         rest.write.mode("overwrite").parquet(kept(batch_id))
-        session.createDataFrame([report] if report else [], REPORT).write.mode("overwrite").parquet(f"{base}/report/batch_{batch_id}")
+        spark.createDataFrame([report] if report else [], REPORT).write.mode("overwrite").parquet(f"{base}/report/batch_{batch_id}")
 
     q = cells.writeStream.foreachBatch(publish_batch).option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start()
     q.awaitTermination()
