@@ -46,3 +46,10 @@ def test_publications_are_planned_by_size(spark, tiny, monkeypatch):
     rows = S.anonymize_stream(spark, tiny, 4, ["1/0", "1/1"]).collect()
     assert told and set(told) == {"true"}
     assert sum(r["n"] for r in rows) + max(rows, key=lambda r: r["batch_id"])["waiting"] > 0
+
+
+def test_negative_tids_are_grouped_alike():
+    tids, qids, sens = drawn(240, 3, True)
+    plain, seeded = group.window_groups(tids, qids, sens, 4)
+    below, also = group.window_groups([t - 10_000 for t in tids], qids, sens, 4)
+    assert seeded.tolist() == also.tolist() and (plain[seeded] - 10_000).tolist() == below[seeded].tolist()
